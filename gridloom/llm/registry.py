@@ -5,6 +5,7 @@ from __future__ import annotations
 import importlib
 
 _MODULES = {
+    "op1_decontamination": "decontamination",
     "op3_exact_dedup": "exact_dedup",
     "op5_bpe_codec": "bpe_codec",
     "op8_token_counts": "token_counts",
