@@ -54,7 +54,8 @@ def item_seeds(benchmark: DataFrame, item_col: str = "item_id", text_col: str =
 def _hits(docs: DataFrame, seeds: DataFrame) -> DataFrame:
     """(doc_id, item_id) whose words agree around a hit; a map over documents without a shuffle."""
     hashed = docs.select("doc_id", F.transform("w", lambda x: F.xxhash64(x)).alias("h"))
-    placed = hashed.select("doc_id", "h", F.posexplode("h").alias("at", "_"))
+    # the outer form: the inner one infers a filter that would cut and hash every text twice
+    placed = hashed.select("doc_id", "h", F.posexplode_outer("h").alias("at", "_"))
     each = ", ".join(_seed(m, "h", "at") for m in range(len(MASKS)))
     probed = placed.select("doc_id", "h", "at", F.expr(f"explode(array({each}))").alias("seed"))
     met = probed.join(F.broadcast(seeds), "seed")
@@ -77,7 +78,7 @@ def _hits(docs: DataFrame, seeds: DataFrame) -> DataFrame:
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """doc_id and the sorted item_ids found in it; only documents with at least one."""
-    words = docs.select(F.col(f"`{id_col}`").alias("doc_id"), _words(F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))).alias("w")).where(F.size("w") >= LEAST_WORDS)
+    words = docs.select(F.col(f"`{id_col}`").alias("doc_id"), _words(F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))).alias("w"))
     seeds = item_seeds(benchmark, item_col, item_text_col)
     blocks = -(-seeds.count() // BLOCK_SEEDS) or 1
     found = None
