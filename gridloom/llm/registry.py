@@ -6,6 +6,7 @@ import importlib
 
 _MODULES = {
     "op1_decontamination": "decontamination",
+    "op2_ngram_lm": "ngram_lm",
     "op3_exact_dedup": "exact_dedup",
     "op5_bpe_codec": "bpe_codec",
     "op8_token_counts": "token_counts",

@@ -18,7 +18,7 @@ _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _BASE = U(0x9E6C63D0676A9A99)
 _SLICE = 1 << 21
-_POWERS = np.ones(64, dtype=U)
+_POWERS = np.ones(1, dtype=U)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -34,7 +34,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 def _powers(n: int) -> np.ndarray:
     global _POWERS
     if len(_POWERS) < n:
-        size = max(n, 2 * len(_POWERS))
+        size = max(n, 64, 2 * len(_POWERS))
         steps = np.full(size, _BASE, dtype=U)
         steps[0] = U(1)
         _POWERS = np.cumprod(steps, dtype=U)
