@@ -8,8 +8,11 @@ _MODULES = {
     "op1_decontamination": "decontamination",
     "op2_ngram_lm": "ngram_lm",
     "op3_exact_dedup": "exact_dedup",
+    "op4_html_extraction": "html_extraction",
     "op5_bpe_codec": "bpe_codec",
+    "op7_quality_classifier": "quality_classifier",
     "op8_token_counts": "token_counts",
+    "op9_warc_derivatives": "warc",
 }
 
 
