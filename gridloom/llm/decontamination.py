@@ -64,16 +64,21 @@ def _hits(docs: DataFrame, seeds: DataFrame) -> DataFrame:
         f"(mask = {m} AND " + " AND ".join(f"get(h, at - 1 + {o}) = get(item, item_at - 1 + {o})" for o in offsets) + ")" for m, offsets in enumerate(MASKS)
     )
     first = met.where(F.expr(f"at = 0 OR item_at = 0 OR NOT coalesce({again}, false)"))
-    # the part of the document under the item, and where the words agree
-    laid = first.select("doc_id", "item_id", F.expr("greatest(at - item_at, 0)").alias("lo"), F.expr("least(at - item_at + size(item), size(h))").alias("hi"), "at", "item_at", "h", "item")
-    agree = F.expr("transform(sequence(lo, hi - 1), p -> CASE WHEN get(h, p) = get(item, p - at + item_at) THEN 1 ELSE 0 END)")
-    counted = laid.select("doc_id", "item_id", agree.alias("agree"), F.size("item").alias("n"))
-    enough = F.expr(
-        f"CASE WHEN n < {WINDOW} THEN aggregate(agree, 0, (x, y) -> x + y) = n "
-        f"WHEN size(agree) < {WINDOW} THEN false "
-        f"ELSE exists(sequence(0, size(agree) - {WINDOW}), s -> aggregate(slice(agree, s + 1, {WINDOW}), 0, (x, y) -> x + y) >= {WINDOW - MISMATCHES}) END"
+    # the part of the document under the item, as words of both
+    lo, hi = "greatest(at - item_at, 0)", "least(at - item_at + size(item), size(h))"
+    laid = first.select(
+        "doc_id", "item_id", F.size("item").alias("n"),
+        F.expr(f"slice(h, {lo} + 1, {hi} - {lo})").alias("ours"), F.expr(f"slice(item, {lo} - at + item_at + 1, {hi} - {lo})").alias("theirs"),
     )
-    return counted.where(enough).select("doc_id", "item_id")
+    agree = "zip_with(ours, theirs, (x, y) -> CASE WHEN x = y THEN 1 ELSE 0 END)"
+    enough = (
+        f"CASE WHEN n < {WINDOW} THEN aggregate({agree}, 0, (x, y) -> x + y) = n "
+        f"WHEN size(ours) < {WINDOW} THEN false "
+        f"ELSE exists(sequence(0, size(ours) - {WINDOW}), s -> aggregate(slice({agree}, s + 1, {WINDOW}), 0, (x, y) -> x + y) >= {WINDOW - MISMATCHES}) END"
+    )
+    # exploded, not filtered: a filter would sink into the join's condition, whose higher-order
+    # functions have no generated code, and the rows in front of the join would pile up there
+    return laid.select("doc_id", "item_id", F.expr(f"explode(array({enough}))").alias("enough")).where("enough").select("doc_id", "item_id")
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:

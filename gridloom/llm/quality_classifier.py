@@ -1,7 +1,7 @@
 """Ordinal quality classifier: cumulative-link (proportional odds) regression on graded ratings.
 
-A text becomes hashed features: the presence of each of its distinct words (one shared weight per
-hash slot) and a few shape measures in bins (share of upper-case words, of marks inside words, of
+A text becomes hashed features: the presence of each of its distinct words and of the words' first
+bytes (one shared weight per hash slot) and a few shape measures in bins (share of upper-case words, of marks inside words, of
 repeated words, and so on). One score x.w is compared with ordered thresholds t1 < t2: the
 probability of a grade of at least k is the logistic function of score - t_k. Scoring gives the
 expected grade and the tail probabilities, over whole texts.
@@ -21,13 +21,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from gridloom.llm.common import batch, id_and_text
-from gridloom.llm.textkernel import U, column_words, mix, text_buffers
+from gridloom.llm.textkernel import U, column_words, mix, sorted_distinct, text_buffers
 
-SLOTS = 1 << 18
+SLOTS = 1 << 22
 #: Bound of the labelled sample that is fitted on the driver.
 FIT_ROWS = 12_000
-EPOCHS = 14
-RIDGE = 2e-4
+EPOCHS = 20
+RIDGE = 1e-4
+RATE = 0.25
+LEAST_DOCS = 5
+#: Bytes of a word's beginning that form a feature of their own.
+PREFIX = 4
 KEEP_TAIL = 0.5
 
 _UPPER, _LETTER, _DIGIT, _MARK = (np.zeros(256, bool) for _ in range(4))
@@ -49,12 +53,13 @@ def _shape_slots(measures: np.ndarray) -> np.ndarray:
 def features(column: pa.Array):
     """For blocks of rows: (first row, slots, slots per row), distinct within a row."""
     data, offsets = text_buffers(column)
-    for row, words, sizes in column_words(column):
+    for (row, words, sizes), (_, starts, _) in zip(column_words(column), column_words(column, prefix=PREFIX), strict=True):
         n = len(sizes)
         lo, hi = int(offsets[row]), int(offsets[row + n])
         raw, cut = data[lo:hi], offsets[row : row + n + 1] - lo
         owner = np.repeat(np.arange(n), sizes)
-        key = np.unique((owner.astype(U) << U(32)) | (words % U(SLOTS))) if len(words) else np.zeros(0, U)
+        owner = owner.astype(U) << U(32)
+        key = sorted_distinct(np.concatenate([owner | words % U(SLOTS), owner | mix(starts) % U(SLOTS)]))
         distinct = np.bincount((key >> U(32)).astype(np.int64), minlength=n)
         part = [np.add.reduceat(np.append(t[raw], False).astype(np.int64), cut[:-1]) if len(raw) else np.zeros(n, np.int64) for t in (_UPPER, _LETTER, _DIGIT, _MARK)]
         empty = cut[1:] == cut[:-1]
@@ -78,41 +83,51 @@ class OrdinalModel:
 
     @classmethod
     def fit(cls, slots: np.ndarray, sizes: np.ndarray, grades: np.ndarray, n_grades: int = 3, epochs: int = EPOCHS, seed: int = 7) -> OrdinalModel:
-        """Maximum likelihood by mini-batch AdaGrad; thresholds stay ordered by construction."""
-        weights, seen = np.zeros(SLOTS), np.full(SLOTS, 1e-8)
-        gaps = np.zeros(n_grades - 1)  # first threshold, then logarithms of the distances
-        gap_seen = np.full(n_grades - 1, 1e-8)
+        """Maximum likelihood by mini-batch AdaGrad; thresholds stay ordered by construction.
+
+        Slots that fewer than LEAST_DOCS of the fitted texts have keep weight zero: a word met once or
+        twice only tells its own text apart.
+        """
+        weights = np.zeros(SLOTS, dtype=np.float32)
         if not len(sizes):
-            return cls(weights.astype(np.float32), np.array([-9.0, *([-8.0] * (n_grades - 2))]))
+            return cls(weights, np.array([-9.0, *([-8.0 + k for k in range(n_grades - 2)])]))
+        used = np.flatnonzero(np.bincount(slots, minlength=1) >= LEAST_DOCS)
+        place = np.minimum(np.searchsorted(used, slots), max(len(used) - 1, 0))
+        known = used[place] == slots if len(used) else np.zeros(len(slots), bool)
+        owner = np.repeat(np.arange(len(sizes)), sizes)[known]
+        at = place[known]
+        count = np.bincount(owner, minlength=len(sizes))
+        begins = np.concatenate([[0], np.cumsum(count)])
+        w, seen = np.zeros(len(used)), np.full(len(used), 1e-4)
+        gaps, gap_seen = np.zeros(n_grades - 1), np.full(n_grades - 1, 1e-4)  # first threshold, then logarithms of the distances
         gaps[0] = -2.0
-        begins = np.concatenate([[0], np.cumsum(sizes)])
-        scale = np.sqrt(np.maximum(sizes, 1)).mean()
+        last = n_grades - 1
         rng = np.random.default_rng(seed)
-        for _ in range(epochs):
-            for rows in np.array_split(rng.permutation(len(sizes)), max(1, len(sizes) // 64)):
-                index = np.concatenate([np.arange(begins[r], begins[r + 1]) for r in rows])
-                at, count = slots[index], sizes[rows]
-                owner = np.repeat(np.arange(len(rows)), count)
-                score = np.bincount(owner, weights[at], minlength=len(rows))
+        for epoch in range(epochs):
+            rate = RATE * (1 - epoch / epochs)
+            for rows in np.array_split(rng.permutation(len(sizes)), max(1, len(sizes) // 48)):
+                n = count[rows]
+                mine = np.repeat(np.arange(len(rows)), n)
+                index = np.repeat(begins[rows] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(len(mine))
+                x = at[index]
+                score = np.bincount(mine, w[x], minlength=len(rows))
                 t = np.concatenate([[gaps[0]], gaps[0] + np.cumsum(np.exp(gaps[1:]))])
                 g = grades[rows]
-                upper = np.where(g < n_grades - 1, _sigmoid(t[np.minimum(g, n_grades - 2)] - score), 1.0)
+                upper = np.where(g < last, _sigmoid(t[np.minimum(g, last - 1)] - score), 1.0)
                 lower = np.where(g > 0, _sigmoid(t[np.maximum(g - 1, 0)] - score), 0.0)
                 p = np.maximum(upper - lower, 1e-9)
                 d_up, d_low = upper * (1 - upper) / p, lower * (1 - lower) / p
-                by_score = -(d_up - d_low)  # gradient of log p by the score
-                grad = np.bincount(at, by_score[owner], minlength=SLOTS) / len(rows)
-                hit = np.unique(at)
-                grad = grad[hit] - RIDGE * weights[hit]
-                seen[hit] += grad**2
-                weights[hit] += 0.5 / scale * grad / np.sqrt(seen[hit])
-                by_t = np.bincount(np.minimum(g, n_grades - 2), np.where(g < n_grades - 1, d_up, 0), minlength=n_grades - 1) - np.bincount(np.maximum(g - 1, 0), np.where(g > 0, d_low, 0), minlength=n_grades - 1)
-                by_t /= len(rows)
-                by_gap = np.array([by_t.sum(), *[by_t[k:].sum() * np.exp(gaps[k]) for k in range(1, n_grades - 1)]])
+                grad = np.bincount(x, (d_low - d_up)[mine], minlength=len(used))
+                hit = np.flatnonzero(grad)
+                step = grad[hit] - RIDGE * len(rows) * w[hit]
+                seen[hit] += step**2
+                w[hit] += rate * step / np.sqrt(seen[hit])
+                by_t = np.bincount(np.minimum(g, last - 1), np.where(g < last, d_up, 0), minlength=last) - np.bincount(np.maximum(g - 1, 0), np.where(g > 0, d_low, 0), minlength=last)
+                by_gap = np.array([by_t.sum(), *[by_t[k:].sum() * np.exp(gaps[k]) for k in range(1, last)]])
                 gap_seen += by_gap**2
-                gaps += 0.2 * by_gap / np.sqrt(gap_seen)
-        t = np.concatenate([[gaps[0]], gaps[0] + np.cumsum(np.exp(gaps[1:]))])
-        return cls(weights.astype(np.float32), t)
+                gaps += rate * by_gap / np.sqrt(gap_seen)
+        weights[used] = w
+        return cls(weights, np.concatenate([[gaps[0]], gaps[0] + np.cumsum(np.exp(gaps[1:]))]))
 
     def tails(self, score: np.ndarray) -> np.ndarray:
         """(rows, grades - 1): probability of a grade of at least 1, 2, ..."""

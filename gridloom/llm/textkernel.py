@@ -74,8 +74,11 @@ def _slices(data: np.ndarray, offsets: np.ndarray):
         at = end
 
 
-def hash_words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(hash of every word of every text, number of words of each text)."""
+def hash_words(data: np.ndarray, offsets: np.ndarray, prefix: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(hash of every word of every text, number of words of each text).
+
+    With ``prefix``, only the first bytes of a word are hashed.
+    """
     hashes, starts = [], []
     for lo, hi in _slices(data, offsets):
         raw = data[lo:hi]
@@ -91,6 +94,8 @@ def hash_words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
         at = np.cumsum(word, dtype=np.int64)[begin] - 1
         inside = np.arange(len(kept), dtype=np.int64) - np.repeat(at, np.diff(np.append(at, len(kept))))
         value = (kept.astype(U) + U(1)) * _powers(int(inside.max()) + 1)[inside]
+        if prefix is not None:
+            value[inside >= prefix] = U(0)
         hashes.append(mix(np.add.reduceat(value, at)))
         starts.append(begin + lo)
     if not hashes:
@@ -99,14 +104,14 @@ def hash_words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.concatenate(hashes), np.diff(np.searchsorted(begin, offsets))
 
 
-def column_words(column: pa.Array, step_bytes: int = 1 << 22):
+def column_words(column: pa.Array, step_bytes: int = 1 << 22, prefix: int | None = None):
     """For blocks of rows of a text column: (first row, hashes, words per row)."""
     data, offsets = text_buffers(column)
     row, n = 0, len(offsets) - 1
     while row < n:
         end = max(row + 1, int(np.searchsorted(offsets, offsets[row] + step_bytes, side="right")) - 1)
         part = offsets[row : end + 1]
-        yield row, *hash_words(data[part[0] : part[-1]], part - part[0])
+        yield row, *hash_words(data[part[0] : part[-1]], part - part[0], prefix)
         row = end
 
 
