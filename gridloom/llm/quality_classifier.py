@@ -26,9 +26,11 @@ from gridloom.llm.textkernel import U, column_words, mix, sorted_distinct, text_
 SLOTS = 1 << 22
 #: Bound of the labelled sample that is fitted on the driver.
 FIT_ROWS = 12_000
-EPOCHS = 20
-RIDGE = 1e-4
-RATE = 0.25
+EPOCHS = 10
+RIDGE = 1.0
+RATE = 1.0
+#: Absolute penalty at FIT_ROWS rows (it falls with the root of the rows): words that say nothing about the grade get weight zero.
+LASSO = 10.0
 LEAST_DOCS = 5
 #: Bytes of a word's beginning that form a feature of their own.
 PREFIX = 4
@@ -83,7 +85,7 @@ class OrdinalModel:
 
     @classmethod
     def fit(cls, slots: np.ndarray, sizes: np.ndarray, grades: np.ndarray, n_grades: int = 3, epochs: int = EPOCHS, seed: int = 7) -> OrdinalModel:
-        """Maximum likelihood by mini-batch AdaGrad; thresholds stay ordered by construction.
+        """Penalised likelihood by follow-the-regularised-leader steps; thresholds stay ordered by construction.
 
         Slots that fewer than LEAST_DOCS of the fitted texts have keep weight zero: a word met once or
         twice only tells its own text apart.
@@ -98,13 +100,14 @@ class OrdinalModel:
         at = place[known]
         count = np.bincount(owner, minlength=len(sizes))
         begins = np.concatenate([[0], np.cumsum(count)])
-        w, seen = np.zeros(len(used)), np.full(len(used), 1e-4)
+        w, pull, seen = np.zeros(len(used)), np.zeros(len(used)), np.zeros(len(used))
         gaps, gap_seen = np.zeros(n_grades - 1), np.full(n_grades - 1, 1e-4)  # first threshold, then logarithms of the distances
         gaps[0] = -2.0
         last = n_grades - 1
+        lasso = LASSO * min(1.0, (len(sizes) / FIT_ROWS) ** 0.5)
         rng = np.random.default_rng(seed)
         for epoch in range(epochs):
-            rate = RATE * (1 - epoch / epochs)
+            rate = 0.25 * (1 - epoch / epochs)
             for rows in np.array_split(rng.permutation(len(sizes)), max(1, len(sizes) // 48)):
                 n = count[rows]
                 mine = np.repeat(np.arange(len(rows)), n)
@@ -119,9 +122,11 @@ class OrdinalModel:
                 d_up, d_low = upper * (1 - upper) / p, lower * (1 - lower) / p
                 grad = np.bincount(x, (d_low - d_up)[mine], minlength=len(used))
                 hit = np.flatnonzero(grad)
-                step = grad[hit] - RIDGE * len(rows) * w[hit]
-                seen[hit] += step**2
-                w[hit] += rate * step / np.sqrt(seen[hit])
+                was = np.sqrt(seen[hit])
+                seen[hit] += grad[hit] ** 2
+                root = np.sqrt(seen[hit])
+                pull[hit] += grad[hit] + (root - was) / RATE * w[hit]
+                w[hit] = np.sign(pull[hit]) * np.maximum(np.abs(pull[hit]) - lasso, 0) / ((1 + root) / RATE + RIDGE)
                 by_t = np.bincount(np.minimum(g, last - 1), np.where(g < last, d_up, 0), minlength=last) - np.bincount(np.maximum(g - 1, 0), np.where(g > 0, d_low, 0), minlength=last)
                 by_gap = np.array([by_t.sum(), *[by_t[k:].sum() * np.exp(gaps[k]) for k in range(1, last)]])
                 gap_seen += by_gap**2
