@@ -10,6 +10,7 @@ _MODULES = {
     "op3_exact_dedup": "exact_dedup",
     "op4_html_extraction": "html_extraction",
     "op5_bpe_codec": "bpe_codec",
+    "op6_jaccard_join": "jaccard_join",
     "op7_quality_classifier": "quality_classifier",
     "op8_token_counts": "token_counts",
     "op9_warc_derivatives": "warc",
