@@ -14,6 +14,7 @@ _MODULES = {
     "op7_quality_classifier": "quality_classifier",
     "op8_token_counts": "token_counts",
     "op9_warc_derivatives": "warc",
+    "op10_substring_dedup": "substring_dedup",
 }
 
 
