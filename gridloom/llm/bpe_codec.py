@@ -242,7 +242,7 @@ def codec(spec: str) -> SpeculativeBPE:
 
 
 def encode_documents(docs: DataFrame, tokenizer_path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, ids and decoded text of every row."""
+    """doc_id, n_tokens, ids and the text decoded from them, for every row."""
     return _run(docs, tokenizer_path, id_col, text_col, digests=False)
 
 
@@ -252,8 +252,8 @@ def _run(docs, tokenizer_path, id_col, text_col, digests: bool) -> DataFrame:
         schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
         ddl = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
     else:
-        schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.string())])
-        ddl = "doc_id long, ids array<int>, decoded string"
+        schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.string())])
+        ddl = "doc_id long, n_tokens long, ids array<int>, decoded string"
 
     def run(batches):
         gc.disable()  # the caches hold no cycles; walking them again and again costs a third of the time
@@ -268,7 +268,7 @@ def _run(docs, tokenizer_path, id_col, text_col, digests: bool) -> DataFrame:
                     yield batch(schema, doc_id=part.column(0), n_tokens=n, ids_sha256=a, decoded_sha256=c)
                 else:
                     rows = [(ids, tool.decode(ids)) for _, ids in coded]
-                    yield batch(schema, doc_id=part.column(0), ids=[r[0] for r in rows], decoded=[r[1] for r in rows])
+                    yield batch(schema, doc_id=part.column(0), n_tokens=[len(r[0]) for r in rows], ids=[r[0] for r in rows], decoded=[r[1] for r in rows])
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, ddl)
 

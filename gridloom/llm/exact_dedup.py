@@ -136,8 +136,8 @@ class DigestIndex:
         def run(batches):
             kept: dict[int, list] = {}
             for b in batches:
-                shard = b.column(0).to_numpy(zero_copy_only=False)
-                digests, winner, n = _digest_matrix(b.column(1)), b.column(2).fill_null(-(2**63)).to_numpy(), b.column(3).to_numpy()
+                digests, winner, n = _digest_matrix(b.column(0)), b.column(1).fill_null(-(2**63)).to_numpy(), b.column(2).to_numpy()
+                shard = _shard_of(digests, shards)
                 for s in np.unique(shard):
                     at = shard == s
                     kept.setdefault(int(s), []).append((digests[at], winner[at], n[at]))
@@ -150,43 +150,57 @@ class DigestIndex:
                 files.put(f"shard-{s}", _pack(words=mph.words, ranks=mph.ranks, levels=mph.levels, digests=digests[order], winner=winner[order], n=n[order]))
             yield batch(schema, shard=list(kept), keys=[sum(len(p[0]) for p in v) for v in kept.values()])
 
-        shard = F.pmod(F.xxhash64("digest"), F.lit(shards)).cast("int")
-        dealt = groups.select(shard.alias("shard"), "digest", "winner", "n").repartition(shards, "shard")
+        # the shard's number as workers compute it: the digest's last eight bytes modulo the shards
+        shard = F.expr(f"cast(cast(conv(hex(substring(digest, 25, 8)), 16, 10) AS decimal(20, 0)) % {shards} AS int)")
+        dealt = groups.select("digest", "winner", "n").repartition(shards, shard)
         dealt.mapInArrow(run, "shard int, keys long").write.mode("overwrite").parquet(f"{uri}/built")
         return cls(uri, shards)
 
     def lookup(self, digests: DataFrame) -> DataFrame:
         """Adds member, winner and n; members are those whose slot holds the same 32 bytes."""
-        uri = self.uri
+        uri, shards = self.uri, self.shards
         schema = pa.schema([("doc_id", pa.int64()), ("digest", pa.binary()), ("member", pa.bool_()), ("winner", pa.int64()), ("n", pa.int64())])
 
         def run(batches):
-            import os
-
-            files, shards = SharedFiles(uri), {}
+            reader = ShardReader(uri, shards)
             for b in batches:
-                shard, digests = b.column(2).to_numpy(zero_copy_only=False), _digest_matrix(b.column(1))
-                member, winner, n = np.zeros(len(shard), bool), np.zeros(len(shard), np.int64), np.zeros(len(shard), np.int64)
-                order = np.argsort(shard, kind="stable")
-                cuts = np.flatnonzero(np.diff(shard[order])) + 1
-                for at in np.split(order, cuts) if len(order) else []:
-                    s = int(shard[at[0]])
-                    if s not in shards:
-                        try:
-                            path = files.path(f"shard-{s}")
-                        except FileNotFoundError:
-                            path = None
-                        shards[s] = _unpack(path) if path and os.path.exists(path) else None
-                    if (x := shards[s]) is None:
-                        continue
-                    slot = MinimalPerfectHash(x["words"], x["ranks"], x["levels"]).slots(_halves(digests[at]))
-                    ok = slot >= 0
-                    ok[ok] = (x["digests"][slot[ok]] == digests[at[ok]]).all(axis=1)
-                    member[at], winner[at[ok]], n[at[ok]] = ok, x["winner"][slot[ok]], x["n"][slot[ok]]
+                member, winner, n = reader.find(_digest_matrix(b.column(1)))
                 yield batch(schema, doc_id=b.column(0), digest=b.column(1), member=member, winner=winner, n=n)
 
-        shard = F.pmod(F.xxhash64("digest"), F.lit(self.shards)).cast("int")
-        return digests.select("doc_id", "digest", shard.alias("shard")).mapInArrow(run, "doc_id long, digest binary, member boolean, winner long, n long")
+        return digests.select("doc_id", "digest").mapInArrow(run, "doc_id long, digest binary, member boolean, winner long, n long")
+
+
+def _shard_of(digests: np.ndarray, shards: int) -> np.ndarray:
+    return (np.ascontiguousarray(digests[:, 24:32]).view(">u8").ravel().astype(U) % U(shards)).astype(np.int64)
+
+
+class ShardReader:
+    """Worker side: byte-checked lookups in the memory-mapped shards."""
+
+    def __init__(self, uri: str, shards: int):
+        self.files, self.shards, self.maps = SharedFiles(uri), shards, {}
+
+    def _shard(self, s: int):
+        if s not in self.maps:
+            try:
+                self.maps[s] = _unpack(self.files.path(f"shard-{s}"))
+            except FileNotFoundError:
+                self.maps[s] = None
+        return self.maps[s]
+
+    def find(self, digests: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(member, winner, n) of each digest."""
+        shard = _shard_of(digests, self.shards)
+        member, winner, n = np.zeros(len(shard), bool), np.zeros(len(shard), np.int64), np.zeros(len(shard), np.int64)
+        order = np.argsort(shard, kind="stable")
+        for at in np.split(order, np.flatnonzero(np.diff(shard[order])) + 1) if len(order) else []:
+            if (x := self._shard(int(shard[at[0]]))) is None:
+                continue
+            slot = MinimalPerfectHash(x["words"], x["ranks"], x["levels"]).slots(_halves(digests[at]))
+            ok = slot >= 0
+            ok[ok] = (x["digests"][slot[ok]] == digests[at[ok]]).all(axis=1)
+            member[at], winner[at[ok]], n[at[ok]] = ok, x["winner"][slot[ok]], x["n"][slot[ok]]
+        return member, winner, n
 
 
 def digest_groups(digests: DataFrame) -> DataFrame:
@@ -223,6 +237,30 @@ def exact_dedup(docs: DataFrame, history: DataFrame | None = None, id_col: str =
     )
 
 
+def drop_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each group of equal texts, that with the largest id; all columns kept.
+
+    The texts are digested again where they stand and looked up in the index: nothing but digests
+    is shuffled. Rows equal in id and text are all kept.
+    """
+    spark = docs.sparkSession
+    digests = materialize(text_digests(docs, id_col, text_col), workspace(spark, "digests") + "/d")
+    index = DigestIndex.build(spark, digest_groups(digests))
+    uri, shards, ids, texts = index.uri, index.shards, docs.columns.index(id_col), docs.columns.index(text_col)
+    least = -(2**63)
+
+    def run(batches):
+        reader = ShardReader(uri, shards)
+        for b in batches:
+            raw = b.column(texts).fill_null("").cast(pa.large_binary())
+            digests = np.frombuffer(b"".join(hashlib.sha256(t.as_buffer().to_pybytes().lower()).digest() for t in raw), np.uint8).reshape(-1, 32)
+            member, winner, _ = reader.find(digests)
+            own = b.column(ids).cast(pa.int64()).fill_null(least).to_numpy(zero_copy_only=False)
+            yield b.filter(pa.array(member & (winner == own)))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return exact_dedup(docs).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")

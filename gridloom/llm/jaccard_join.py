@@ -229,5 +229,16 @@ def jaccard_components(docs: DataFrame, size: int = 3, threshold: float = 0.9, i
     return named.join(least, "root", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("least", "doc_id").alias("component_id"))
 
 
+def one_of_each_group(docs: DataFrame, size: int = 3, threshold: float = 0.9, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one document of each group of linked ones: that with the smallest id.
+
+    The id is the key: rows that share one are kept if one of them is.
+    """
+    found = jaccard_components(docs, size, threshold, id_col, text_col)
+    gone = found.groupBy(F.col("doc_id").alias("_gone")).agg(F.max(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("stays")).where("NOT stays")
+    gone = materialize(gone.select("_gone"), workspace(docs.sparkSession, "jaccard-gone") + "/ids")
+    return docs.join(gone, F.col(f"`{id_col}`").eqNullSafe(F.col("_gone")), "left_anti")
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(spark.read.parquet(f"{sf_dir}/documents.parquet"))

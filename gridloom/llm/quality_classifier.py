@@ -182,6 +182,24 @@ def grade_documents(docs: DataFrame, model: OrdinalModel, keep_tail: float = KEE
     return id_and_text(docs).mapInArrow(run, "doc_id long, expected_grade double, p_at_least_1 double, p_at_least_2 double, keep boolean")
 
 
+def select_documents(docs: DataFrame, model: OrdinalModel, keep_tail: float = KEEP_TAIL) -> DataFrame:
+    """The rows of ``docs`` whose text is graded good enough, all columns kept; rows stay where they are."""
+    sent = docs.sparkSession.sparkContext.broadcast((model.weights, model.thresholds))
+    at = docs.columns.index("text")
+
+    def run(batches):
+        own = OrdinalModel(*sent.value)
+        for b in batches:
+            keep = np.zeros(b.num_rows, bool)
+            for row, slots, sizes in features(b.column(at)):
+                owner = np.repeat(np.arange(len(sizes)), sizes)
+                tails = own.tails(np.bincount(owner, own.weights[slots].astype(np.float64), minlength=len(sizes)))
+                keep[row : row + len(sizes)] = tails[:, 1] >= keep_tail
+            yield b.filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return grade_documents(docs, train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
