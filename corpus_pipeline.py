@@ -1,13 +1,51 @@
-"""The corpus pipeline (stages follow)."""
+"""The corpus pipeline: documents in, token ids of the documents that stay out.
 
-from pyspark.sql import DataFrame, SparkSession
+Five stages in order, each on all that its predecessor kept: the ordinal quality classifier rejects
+documents, exact repeats go, one document of each near-duplicate group stays, documents with
+benchmark passages go, and the rest is encoded (and decoded again as a check). All but the last
+return the columns of documents. ``doc_id`` is the key of a document.
+"""
 
-STAGES: list = []
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession, functions as F
+
+from gridloom.llm import bpe_codec, decontamination, exact_dedup, jaccard_join, quality_classifier
+from gridloom.llm.common import materialize, workspace
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    model = quality_classifier.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return quality_classifier.select_documents(docs, model)
+
+
+def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return exact_dedup.drop_repeats(docs)
+
+
+def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Five-word shingles and a similarity of 0.8, as near-duplicate stages take them."""
+    return jaccard_join.one_of_each_group(docs, size=5, threshold=0.8)
+
+
+def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return decontamination.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    coded = bpe_codec.encode_documents(docs)
+    return coded.select("doc_id", "n_tokens", "ids", F.sha2(F.col("decoded"), 256).alias("decoded_sha256"))
+
+
+STAGES = [("quality", quality), ("exact_dedup", exact), ("near_dedup", near), ("decontamination", benchmark), ("encoding", encode)]
+
+#: The classifier's decisions are no SQL; the pipeline is tested against a plain version instead.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    folder = workspace(spark, "pipeline")
+    for name, stage in STAGES[:-1]:
+        docs = materialize(stage(spark, docs, sf_dir), f"{folder}/{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
