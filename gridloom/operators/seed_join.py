@@ -24,7 +24,7 @@ def seed_partitions(size_a: float, size_b: float, memory: float) -> int:
 
 def seed_centres(a: DataFrame, partitions: int, seed: int = 0) -> DataFrame:
     """(pid, cx2, cy2): doubled centres of a repeatable sample, the rows with the smallest hashes."""
-    h = F.pmod(F.col("id") * _HASH[0] + (seed + 1) * _HASH[1], F.lit(1 << 32))
+    h = F.pmod(F.col("id").cast("long") * _HASH[0] + (seed + 1) * _HASH[1], F.lit(1 << 32))
     h = F.pmod(h.bitwiseXOR(F.shiftright(h, 15)) * _HASH[0], F.lit(1 << 32))
     drawn = a.select("id", (F.col("xl") + F.col("xh")).alias("cx2"), (F.col("yl") + F.col("yh")).alias("cy2"), h.alias("h"))
     rows = drawn.orderBy("h", "id").limit(min(partitions, MOST_PARTITIONS)).collect()

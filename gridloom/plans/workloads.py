@@ -358,6 +358,7 @@ def _all() -> dict:
         names = _methods() if w == "w1" else _EVERYWHERE
         for m in names:
             found[f"q_{w}_{m}"] = (_join_query(w, m), _join_sql(w))
+    found["q_w5_tile_refpoint"] = (_join_query("w5", "tile_refpoint"), _join_sql("w5"))
     return found
 
 

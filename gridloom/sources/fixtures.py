@@ -117,7 +117,7 @@ def _natural_boxes(d: Dialect) -> str:
     x = lambda e: f"least({d.div(f'({e}) * {SIDE}', 2600)}, {LAST})"
     y = lambda e: f"least(cast(floor({e} * {SIDE} / 120000) AS BIGINT), {LAST})"
     day, price = d.days("l_shipdate", "1995-01-01"), "cast(l_extendedprice AS DOUBLE)"
-    return f"""SELECT row_number() OVER (ORDER BY l_orderkey, l_partkey, l_suppkey, l_extendedprice) AS id, {x(day)} AS xl, {y(f'({price} * (1 - cast(l_discount AS DOUBLE)))')} AS yl,
+    return f"""SELECT cast(row_number() OVER (ORDER BY l_orderkey, l_partkey, l_suppkey, l_extendedprice) AS BIGINT) AS id, {x(day)} AS xl, {y(f'({price} * (1 - cast(l_discount AS DOUBLE)))')} AS yl,
       {x(f'{day} + cast(l_quantity AS BIGINT)')} AS xh, {y(f'({price} * (1 + cast(l_tax AS DOUBLE)))')} AS yh FROM lineitem WHERE l_linenumber = 1"""
 
 
