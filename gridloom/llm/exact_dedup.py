@@ -37,7 +37,7 @@ class MinimalPerfectHash:
 
     @staticmethod
     def _place(keys: np.ndarray, level: int, size: int) -> np.ndarray:
-        return (mix(keys[:, 0] + U(level) * U(0x9E3779B97F4A7C15)) ^ keys[:, 1]) % U(size)
+        return (mix(keys[:, 0] + U(level * 0x9E3779B97F4A7C15 % 2**64)) ^ keys[:, 1]) % U(size)
 
     @classmethod
     def build(cls, keys: np.ndarray) -> MinimalPerfectHash:
