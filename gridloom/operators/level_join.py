@@ -110,7 +110,8 @@ def sweep_groups(a: DataFrame, b: DataFrame, keys: list[str], eps: int = 0, self
         return pa.Table.from_batches(found, schema=_PAIR_SCHEMA)
 
     columns = [*keys, "id", *CORNERS]
-    return a.select(*columns).groupBy(*keys).cogroup(b.select(*columns).groupBy(*keys)).applyInArrow(run, PAIRS)
+    b = b.select(*columns).toDF(*columns)  # new attributes, should both sides come from one frame
+    return a.select(*columns).groupBy(*keys).cogroup(b.groupBy(*keys)).applyInArrow(run, PAIRS)
 
 
 def routing_depth(rows: int, target_rows: int, bits: int) -> int:

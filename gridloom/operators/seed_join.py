@@ -100,7 +100,8 @@ def rtree_groups(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
         return pa.Table.from_batches(found, schema=_PAIR_SCHEMA)
 
     columns = [*keys, "id", *CORNERS]
-    return a.select(*columns).groupBy(*keys).cogroup(b.select(*columns).groupBy(*keys)).applyInArrow(run, PAIRS)
+    b = b.select(*columns).toDF(*columns)  # new attributes, should both sides come from one frame
+    return a.select(*columns).groupBy(*keys).cogroup(b.groupBy(*keys)).applyInArrow(run, PAIRS)
 
 
 def seed_join(a: DataFrame, b: DataFrame, predicate: Overlap | None = None, partitions: int = 40, seed: int = 0, mode: str = "batch", rounds: int = 1, local: str = "rtree", max_rows_per_partition: int | None = None) -> DataFrame:
