@@ -2,11 +2,40 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from gridloom.llm.common import materialize, workspace
 
 
+def local_forest(edges: DataFrame) -> DataFrame:
+    """(x, y): for the edges of each batch, one edge from every node to the smallest node it is connected with.
+
+    The same components from fewer edges; a batch is bounded, so is its union-find.
+    """
+    schema = pa.schema([("x", pa.int64()), ("y", pa.int64())])
+
+    def run(batches):
+        for b in batches:
+            parent: dict[int, int] = {}
+
+            def root(v: int) -> int:
+                while (p := parent.get(v, v)) != v:
+                    parent[v] = parent.get(p, p)
+                    v = p
+                return v
+
+            for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                p, q = root(x), root(y)
+                parent.setdefault(x, x), parent.setdefault(y, y)
+                if p != q:
+                    parent[max(p, q)] = min(p, q)
+            nodes = [v for v in parent if root(v) != v]
+            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([root(v) for v in nodes], pa.int64())], schema=schema)
+
+    return edges.mapInArrow(run, "x long, y long")
+
+
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root) for every node of an edge; root is the smallest node of its component.
 
@@ -16,8 +45,8 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
     """
     spark = edges.sparkSession
     folder = workspace(spark, "components")
-    both = edges.select(F.col(a).alias("x"), F.col(b).alias("y"))
-    both = materialize(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).where("x <> y").distinct(), f"{folder}/edges")
+    both = local_forest(edges.select(F.col(a).cast("long").alias("x"), F.col(b).cast("long").alias("y")).where("x <> y"))
+    both = materialize(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct(), f"{folder}/edges")
     labels = materialize(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("node"), F.least("x", "m").alias("root")), f"{folder}/labels0")
     step = 0
     while True:
