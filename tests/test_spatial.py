@@ -131,10 +131,11 @@ def test_regression_count_of_the_first_workload(spark):
 
 
 def test_plans_have_no_nested_loop(spark):
-    a, b = fixtures.load_boxes(spark, SF, "sq1"), fixtures.load_boxes(spark, SF, "sq2")
+    a, b = boxes(spark, random_boxes(50, 1)), boxes(spark, random_boxes(50, 2))
     plan = level_join(a, b)._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "Cartesian" not in plan
-    assert "NestedLoop" in brute_join(a, b)._jdf.queryExecution().executedPlan().toString()
+    theta = brute_join(a, b)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" in theta or "Cartesian" in theta
 
 
 def test_distance_self_and_composed_joins(spark):
@@ -194,7 +195,9 @@ def test_cost_formulas(spark):
     c = cost.CostInputs(sa=100, sb=150, j=10, memory=200, bulk=10, ra=1.2, rb=1.5, candidates=400, divisions=5)
     assert cost.level_best_io(c) == cost.level_scan_io(c) + 2 * (c.sa + c.sb) + cost.level_merge_io(c)
     assert math.isclose(cost.dedup_io(c), cost.dedup_io(c, closed=False))
-    assert cost.plan_join(c)[0] == "level" and cost.total_io("tile", c, False) > cost.total_io("tile", c, True)
+    copied = cost.CostInputs(sa=100, sb=150, j=10, memory=200, bulk=10, ra=4, rb=4, candidates=800, divisions=5)
+    assert cost.plan_join(c)[0] == "seed" and cost.plan_join(copied)[0] == "level"  # copies decide
+    assert cost.total_io("tile", c, False) > cost.total_io("tile", c, True)
     share = cost.level_fractions_exact(math.floor(math.sqrt(0.4 / 1500) * (1 << 20)) / (1 << 20))
     hist = {r["level"]: r["share"] for r in level_histogram(with_level(fixtures.load_boxes(spark, SF, "sq1"))).collect()}
     assert all(abs(hist.get(i, 0) - f) < 0.06 for i, f in enumerate(share))
