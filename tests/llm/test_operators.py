@@ -216,6 +216,21 @@ def test_substring_dedup(docs, none, rows):
     assert substring_dedup.substring_dedup(none).count() == 0
 
 
+def test_substring_dedup_among_frequent_lines(spark):
+    # documents mixed from few lines; hashing decides the neighbours in every group, brute force the result
+    rng, lines = random.Random(11), [prose(12, 700 + i) for i in range(5)]
+    rows = [(i, "\n".join(rng.choice(lines) for _ in range(rng.randint(5, 7)))) for i in range(200)]
+    words = {i: t.split() for i, t in rows}
+    grams = {i: {tuple(w[k : k + 50]) for k in range(len(w) - 49)} for i, w in words.items()}
+    got = {r["doc_id"]: r for r in substring_dedup.substring_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i, w in words.items():
+        others = set().union(*(g for j, g in grams.items() if j != i))
+        verbatim = {k + x for k in range(len(w) - 49) if tuple(w[k : k + 50]) in others for x in range(50)}
+        spans = [tuple(map(int, s.split("-"))) for s in got[i]["spans"].split(",") if s]
+        assert verbatim <= {x for lo, hi in spans for x in range(lo, hi)}, i
+    assert all(got[i]["class_id"] == got[j]["class_id"] for i in grams for j in grams if i < j and grams[i] & grams[j])
+
+
 def test_compact_windows_cover_every_subsequence():
     import numpy as np
 
