@@ -231,6 +231,12 @@ def test_substring_dedup_among_frequent_lines(spark):
     assert all(got[i]["class_id"] == got[j]["class_id"] for i in grams for j in grams if i < j and grams[i] & grams[j])
 
 
+def test_enough_minima_of_near_copies():
+    n, k = substring_dedup.HASHES, substring_dedup.ENOUGH
+    missed = sum(math.comb(n, i) * 0.8**i * 0.2 ** (n - i) for i in range(k))
+    assert missed < 1e-4
+
+
 def test_compact_windows_cover_every_subsequence():
     import numpy as np
 
