@@ -237,6 +237,14 @@ def test_enough_minima_of_near_copies():
     assert missed < 1e-4
 
 
+def test_common_interval_of_any_functions():
+    pair = [(0, 0, 30, 99, 0, 30, 99), (1, 0, 50, 99, 0, 50, 99)]
+    assert substring_dedup.common_interval(pair, 46, 2)
+    # a third function, whose hub window is cut at a substituted word, takes nothing away
+    assert substring_dedup.common_interval([*pair, (2, 0, 40, 99, 25, 40, 60)], 46, 2)
+    assert not substring_dedup.common_interval([pair[0], (2, 0, 40, 99, 25, 40, 60)], 46, 2)
+
+
 def test_compact_windows_cover_every_subsequence():
     import numpy as np
 
