@@ -95,10 +95,8 @@ def zorder_key(x: Column, y: Column) -> Column:
 
 def gray_key(x: Column, y: Column) -> Column:
     """Rank of the interleaved code in the reflected Gray sequence (prefix exclusive-or)."""
-    v = zorder_key(x, y)
-    for shift in (1, 2, 4, 8, 16, 32):
-        v = v.bitwiseXOR(F.shiftright(v, shift))
-    return v
+    shifts = F.array(*[F.lit(n) for n in (1, 2, 4, 8, 16, 32)])
+    return F.aggregate(shifts, zorder_key(x, y), lambda v, n: v.bitwiseXOR(F.call_function("shiftright", v, n)))
 
 
 def hilbert_key(x: Column, y: Column, bits: int) -> Column:
@@ -159,6 +157,19 @@ def curve_key(bits: int, curve: str = "hilbert", fast: bool = False) -> Column:
     raise ValueError(f"unknown curve {curve!r}")
 
 
+def curve_numpy(x: np.ndarray, y: np.ndarray, bits: int, curve: str) -> np.ndarray:
+    """Keys of points of 2^bits columns and rows, on arrays for kernels."""
+    if curve == "hilbert":
+        return _hilbert_numpy(x, y, bits)
+    v = np.zeros(len(x), np.int64)
+    for i in range(bits):
+        v |= ((x >> i) & 1) << (2 * i + 1) | ((y >> i) & 1) << (2 * i)
+    if curve == "gray":
+        for shift in (1, 2, 4, 8, 16, 32):
+            v ^= v >> shift
+    return v
+
+
 def cell_at(key: Column, level: int, bits: int) -> Column:
     """Prefix of a key at a level: the number of its cell on the curve."""
     return F.shiftright(key, 2 * (bits - level))

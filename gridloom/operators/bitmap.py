@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from gridloom.functions.grid import zorder_key
+from gridloom.functions.grid import CORNERS, zorder_key
 from gridloom.operators.describe import with_level
 
-#: Level up to which a bitmap's cells may be broadcast (4^12 bits are 2 MB packed).
-BROADCAST_LEVEL = 12
+#: Level up to which a bitmap's cells may be broadcast as rows (4^9 of them, some 20 MB of hash table).
+BROADCAST_LEVEL = 9
 
 
 def bitmap_bits(level: int) -> int:
@@ -83,3 +83,23 @@ def bitmap_tradeoff(a: DataFrame, b: DataFrame, levels: list[int], mode: str = "
         row = kept.select(F.lit(level).alias("level"), F.lit(bitmap_bits(level)).cast("long").alias("bits"), "kept")
         out = row if out is None else out.unionByName(row)
     return out
+
+
+def unpacked(packed: DataFrame, level: int) -> DataFrame:
+    """(cx, cy) of the set bits of a packed bitmap; the inverse of ``occupancy_packed``."""
+    byte = packed.select("bucket", "bits", F.explode(F.sequence(F.lit(0), F.length("bits") - 1)).alias("byte"))
+    byte = byte.select("bucket", "byte", F.conv(F.hex(F.expr("substring(bits, byte + 1, 1)")), 16, 10).cast("int").alias("v")).where("v > 0")
+    bit = byte.select("bucket", "byte", "v", F.explode(F.sequence(F.lit(0), F.lit(7))).alias("k")).where("shiftright(v, k) & 1 = 1")
+    z = F.expr("(bucket - 1) * 32768L + byte * 8 + k")
+    axis = lambda at: sum((F.shiftleft(F.shiftright("z", 2 * i + at).bitwiseAND(F.lit(1)), i) for i in range(1, max(level, 1))), F.shiftright("z", at).bitwiseAND(F.lit(1)))
+    return bit.select(z.alias("z")).select(axis(1).cast("long").alias("cx"), axis(0).cast("long").alias("cy"))
+
+
+def bitmap_quality(a: DataFrame, b: DataFrame, levels: list[int], bits: int = 20) -> DataFrame:
+    """(level, bits, kept, kept_frac, false_keep): rows kept, their share, and those kept without a partner."""
+    from gridloom.operators.level_join import semi_join
+
+    total = b.agg(F.count(F.lit(1)).alias("total"))
+    needed = semi_join(b.select("id", *CORNERS), a.select("id", *CORNERS)).agg(F.count(F.lit(1)).alias("needed"))
+    rows = bitmap_tradeoff(a, b, levels, bits=bits).crossJoin(F.broadcast(total)).crossJoin(F.broadcast(needed))  # one-row sides
+    return rows.select("level", "bits", "kept", F.round(F.col("kept") / F.col("total"), 9).alias("kept_frac"), (F.col("kept") - F.col("needed")).alias("false_keep"))

@@ -35,6 +35,24 @@ def shift_boxes(boxes: DataFrame, last: int) -> DataFrame:
     return boxes.select("id", cx.alias("xl"), cy.alias("yl"), F.least(cx + F.col("xh") - F.col("xl"), F.lit(last)).alias("xh"), F.least(cy + F.col("yh") - F.col("yl"), F.lit(last)).alias("yh"))
 
 
+def scale_boxes(boxes: DataFrame, factor: float, last: int) -> DataFrame:
+    """Boxes whose sides are ``factor`` times as long around the same lower-left corner, within the grid."""
+    side = lambda lo, hi: F.least(F.col(lo) + F.floor((F.col(hi) - F.col(lo)) * F.lit(float(factor))), F.lit(last)).cast("long")
+    return boxes.select("id", "xl", "yl", side("xl", "xh").alias("xh"), side("yl", "yh").alias("yh"))
+
+
+def ancestor_cells(boxes: DataFrame, bits: int = 20, top: int = 0) -> DataFrame:
+    """(id, level, cx, cy): the cell of each box at its level and at every coarser one down to ``top``."""
+    rows = with_level(boxes, bits).where(F.col("level") >= top).withColumn("at", F.explode(F.sequence(F.lit(top), F.col("level"))))
+    up = (F.lit(bits) - F.col("at")).cast("int")
+    return rows.select("id", F.col("at").alias("level"), F.call_function("shiftright", F.col("xl"), up).alias("cx"), F.call_function("shiftright", F.col("yl"), up).alias("cy"))
+
+
+def mbr_agg(boxes: DataFrame, *by: str) -> DataFrame:
+    """The bounding box of each group (of all rows without groups); partial aggregates only."""
+    return boxes.groupBy(*by).agg(F.min("xl").alias("xl"), F.min("yl").alias("yl"), F.max("xh").alias("xh"), F.max("yh").alias("yh"))
+
+
 def expand_boxes(boxes: DataFrame, by: int, last: int) -> DataFrame:
     """Boxes grown by a distance on all sides, within the grid."""
     return boxes.withColumns({
@@ -65,14 +83,28 @@ def sort_levels(described: DataFrame, partitions: int | None = None) -> DataFram
     return dealt.sortWithinPartitions("level", "key", "id")
 
 
-def write_level_store(described: DataFrame, path: str, mode: str = "overwrite") -> None:
-    """Level relations as Parquet folders, each sorted by key: readers prune levels and key ranges."""
+def write_level_store(described: DataFrame, path: str, mode: str = "overwrite", bitmap_level: int | None = None, bits: int = 20) -> None:
+    """Level relations as Parquet folders, each sorted by key: readers prune levels and key ranges.
+
+    With ``bitmap_level`` a packed occupancy bitmap is kept beside the store (static: built once, merged on append).
+    """
     sort_levels(described).write.mode(mode).partitionBy("level").parquet(path)
+    if bitmap_level is not None:
+        from gridloom.operators.bitmap import occupancy, occupancy_packed
+
+        occupancy_packed(occupancy(described, bitmap_level, bits=bits)).write.mode(mode).parquet(f"{path.rstrip('/')}.bitmap{bitmap_level}")
 
 
-def append_level_store(described: DataFrame, path: str) -> None:
+def append_level_store(described: DataFrame, path: str, bitmap_level: int | None = None, bits: int = 20) -> None:
     """Entities added later, with keys made when they are inserted."""
-    write_level_store(described, path, "append")
+    write_level_store(described, path, "append", bitmap_level, bits)
+
+
+def read_store_bitmap(spark: SparkSession, path: str, level: int) -> DataFrame:
+    """(cx, cy) of the store's occupied cells, from its packed bitmap alone."""
+    from gridloom.operators.bitmap import merge_packed, unpacked
+
+    return unpacked(merge_packed(spark.read.parquet(f"{path.rstrip('/')}.bitmap{level}")), level)
 
 
 def read_level_store(spark: SparkSession, path: str, levels: list[int] | None = None, key_range: tuple[int, int] | None = None) -> DataFrame:

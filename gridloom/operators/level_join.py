@@ -2,11 +2,14 @@
 
 Strategies
 - ``ancestor``: equi-joins in generated code. The finer row of a pair emits one key for each coarser
-  non-empty level; the coarser row emits the cells it touches ``descent`` levels further down (0:
-  only its own cell). Level, depth and cell form the key, so every pair is met exactly once.
+  non-empty level; the coarser row emits the cells it touches further down, at a depth that is chosen
+  for each level by the size of its boxes (or ``descent`` levels down; 0: only its own cell). Level,
+  depth and cell form the key, so every pair is met exactly once.
 - ``level_pairs``: one equi-join for each pair of levels; the plain reading, for reference.
-- ``sweep``: one shuffle by routing cell, then a plane-sweep kernel in each; rows coarser than the
-  routing depth go to the cells they touch, and meet each other by ``ancestor``.
+- ``merge`` (default): both inputs sorted along the curve, level under level, and read once side by side
+  (``merge_join``).
+- ``sweep``: one shuffle by the same cuts of the curve, then a plane-sweep kernel in each part, crowded
+  parts cut further on both sides.
 - ``broadcast``: ``ancestor`` with the smaller side broadcast, behind a check of its rows.
 No strategy copies a stored entity and none needs duplicate elimination.
 """
@@ -17,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
-from gridloom.functions.grid import CORNERS
+from gridloom.functions.grid import CORNERS, curve_numpy
 from gridloom.operators.describe import expand_boxes, with_level
 from gridloom.operators.kernels import sweep_pairs
 from gridloom.operators.predicates import Overlap, growth
@@ -27,9 +30,26 @@ PAIRS = "a_id long, b_id long"
 _PAIR_SCHEMA = pa.schema([("a_id", pa.int64()), ("b_id", pa.int64())])
 
 
+#: Deepest descent below a level, and with it a row's cells: its box is seldom wider than a few of them.
+MOST_DESCENT = 10
+
+
+def level_plan(described: DataFrame, bits: int, descent: int | None) -> dict[int, int]:
+    """Level: depth of the cells that its rows emit, from one aggregate of at most bits + 1 rows.
+
+    Unless ``descent`` fixes it, the depth is the one whose cells are about as wide as the widest
+    twentieth of the level's boxes, so that a row touches a few cells and a cell few rows.
+    """
+    side = F.greatest(F.col("xh") - F.col("xl"), F.col("yh") - F.col("yl")) + 1
+    found = described.groupBy("level").agg(F.percentile_approx(side, 0.95, 100).alias("side")).collect()
+    if descent is not None:
+        return {r["level"]: r["level"] + descent for r in found}
+    return {r["level"]: min(bits, r["level"] + MOST_DESCENT, max(r["level"], bits - (r["side"] - 1).bit_length())) for r in sorted(found)}
+
+
 def non_empty_levels(described: DataFrame) -> list[int]:
     """At most bits + 1 numbers for the driver."""
-    return sorted(r[0] for r in described.select("level").distinct().collect())
+    return sorted(r["level"] for r in described.groupBy("level").agg(F.count(F.lit(1))).collect())
 
 
 def _cell(x: str, y: str, depth: Column, bits: int) -> Column:
@@ -37,34 +57,49 @@ def _cell(x: str, y: str, depth: Column, bits: int) -> Column:
     return F.shiftleft(F.call_function("shiftright", F.col(x), down), 31).bitwiseOR(F.call_function("shiftright", F.col(y), down))
 
 
-def _fine_keys(df: DataFrame, coarse_levels: list[int], descent: int, bits: int, strict: bool) -> DataFrame:
+def _depth(plan: dict[int, int], level: Column) -> Column:
+    """Depth of the cells of a coarser level."""
+    return F.element_at(F.create_map(*[F.lit(x) for kv in plan.items() for x in kv]), level)
+
+
+def _fine_keys(df: DataFrame, plan: dict[int, int], bits: int, strict: bool) -> DataFrame:
     """One key (lc, t, cell) for each coarser level that the other side has."""
-    levels = F.array(*[F.lit(x) for x in coarse_levels]) if coarse_levels else F.array().cast("array<int>")
-    own = F.filter(levels, lambda x: x < F.col("level") if strict else x <= F.col("level"))
-    keyed = df.withColumn("lc", F.explode(own)).withColumn("t", F.least(F.col("lc") + descent, "level"))
+    if not plan:
+        return df.where("false").select("id", *CORNERS, F.lit(0).cast("long").alias("cell"), F.lit(0).alias("lt"))
+    own = F.filter(F.array(*[F.lit(x) for x in plan]), lambda x: x < F.col("level") if strict else x <= F.col("level"))
+    keyed = df.withColumn("lc", F.explode(own)).withColumn("t", F.least(_depth(plan, F.col("lc")), "level"))
     return keyed.withColumn("cell", _cell("xl", "yl", F.col("t"), bits)).withColumn("lt", F.col("lc") * 64 + F.col("t")).drop("lc", "t", "level")
 
 
-def _coarse_keys(df: DataFrame, fine_levels: list[int], descent: int, bits: int, strict: bool) -> DataFrame:
+def _coarse_keys(df: DataFrame, plan: dict[int, int], fine: list[int], bits: int, strict: bool) -> DataFrame:
     """The cells the row's own box touches at every depth where finer rows wait for it."""
-    levels = F.array(*[F.lit(x) for x in fine_levels]) if fine_levels else F.array().cast("array<int>")
-    deeper = F.filter(levels, lambda x: x > F.col("level") if strict else x >= F.col("level"))
-    depths = F.array_distinct(F.transform(deeper, lambda x: F.least(F.col("level") + descent, x)))
-    keyed = df.withColumn("t", F.explode(depths))
+    if not plan or not fine:
+        return df.where("false").select("id", *CORNERS, F.lit(0).cast("long").alias("cell"), F.lit(0).alias("lt"))
+    deeper = F.filter(F.array(*[F.lit(x) for x in fine]), lambda x: x > F.col("level") if strict else x >= F.col("level"))
+    depths = F.array_distinct(F.transform(deeper, lambda x: F.least(F.col("own"), x)))
+    keyed = df.withColumn("own", _depth(plan, F.col("level"))).withColumn("t", F.explode(depths)).drop("own")
     down = (F.lit(bits) - F.col("t")).cast("int")
     side = lambda c: F.call_function("shiftright", F.col(c), down)
     keyed = keyed.withColumn("cx", F.explode(F.sequence(side("xl"), side("xh")))).withColumn("cy", F.explode(F.sequence(side("yl"), side("yh"))))
     return keyed.withColumn("cell", F.shiftleft(F.col("cx"), 31).bitwiseOR(F.col("cy"))).withColumn("lt", F.col("level") * 64 + F.col("t")).drop("t", "cx", "cy", "level")
 
 
-def key_fanout(a: DataFrame, b: DataFrame, bits: int = 20, descent: int = 2) -> DataFrame:
-    """(side, rows, keys): slim key copies that ``ancestor`` makes inside the join; nothing is stored."""
-    a, b = with_level(a, bits), with_level(b, bits)
-    la, lb = non_empty_levels(a), non_empty_levels(b)
-    parts = [("a_coarse", _coarse_keys(a, lb, descent, bits, False)), ("b_fine", _fine_keys(b, la, descent, bits, False)), ("b_coarse", _coarse_keys(b, la, descent, bits, True)), ("a_fine", _fine_keys(a, lb, descent, bits, True))]
+def _halves(a: DataFrame, b: DataFrame, bits: int, descent: int | None) -> list[tuple[DataFrame, DataFrame]]:
+    """Keyed sides of the two equi-joins: the first input's row is the coarser (or as coarse), or the finer."""
+    pa_, pb = level_plan(a, bits, descent), level_plan(b, bits, descent)
+    la, lb = list(pa_), list(pb)
+    return [
+        (_coarse_keys(a, pa_, lb, bits, False), _fine_keys(b, pa_, bits, False)),
+        (_fine_keys(a, pb, bits, True), _coarse_keys(b, pb, la, bits, True)),
+    ]
+
+
+def key_fanout(a: DataFrame, b: DataFrame, bits: int = 20, descent: int | None = None) -> DataFrame:
+    """(part, keys): slim key copies that ``ancestor`` makes inside the join; nothing is stored."""
+    names = iter(("a_coarse", "b_fine", "a_fine", "b_coarse"))
     out = None
-    for name, df in parts:
-        row = df.agg(F.count(F.lit(1)).alias("keys")).select(F.lit(name).alias("part"), "keys")
+    for df in (side for half in _halves(with_level(a, bits), with_level(b, bits), bits, descent) for side in half):
+        row = df.agg(F.count(F.lit(1)).alias("keys")).select(F.lit(next(names)).alias("part"), "keys")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -73,11 +108,10 @@ def _slim(df: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
     return df.select("id", *CORNERS, "level", *keep)
 
 
-def _ancestor(a: DataFrame, b: DataFrame, test: Column, bits: int, descent: int, small: str | None = None) -> DataFrame:
-    la, lb = non_empty_levels(a), non_empty_levels(b)
+def _ancestor(a: DataFrame, b: DataFrame, test: Column, bits: int, descent: int | None, small: str | None = None) -> DataFrame:
     hint = lambda df, side: F.broadcast(df) if small == side else df
     halves = []
-    for ka, kb in ((_coarse_keys(a, lb, descent, bits, False), _fine_keys(b, la, descent, bits, False)), (_fine_keys(a, lb, descent, bits, True), _coarse_keys(b, la, descent, bits, True))):
+    for ka, kb in _halves(a, b, bits, descent):
         met = hint(ka, "a").alias("a").join(hint(kb, "b").alias("b"), (F.col("a.lt") == F.col("b.lt")) & (F.col("a.cell") == F.col("b.cell")) & test)
         halves.append(met.select(F.col("a.id").alias("a_id"), F.col("b.id").alias("b_id")))
     return halves[0].unionByName(halves[1])
@@ -98,73 +132,90 @@ def _level_pairs(a: DataFrame, b: DataFrame, test: Column, bits: int, literal: b
     return out if out is not None else a.select(F.col("id").alias("a_id"), F.col("id").alias("b_id")).limit(0)
 
 
-def sweep_groups(a: DataFrame, b: DataFrame, keys: list[str], eps: int = 0, self_rule: str | None = None) -> DataFrame:
-    """Plane sweep in each group of equal keys; pairs leave the kernel in blocks."""
+def sweep_groups(a: DataFrame, b: DataFrame, keys: list[str], points: bool = False) -> DataFrame:
+    """Plane sweep in each group of equal keys; pairs leave the kernel in blocks.
+
+    ``points``: with the (long) keys and the lower-left corner (rx, ry) of each pair's common box.
+    """
+    schema, ddl = _PAIR_SCHEMA, PAIRS
+    if points:
+        more = [*keys, "rx", "ry"]
+        schema, ddl = pa.schema([*_PAIR_SCHEMA, *[(k, pa.int64()) for k in more]]), ", ".join([PAIRS, *[f"{k} long" for k in more]])
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         boxes = lambda t: tuple(t.column(c).to_numpy() for c in CORNERS)
         x, y = boxes(left), boxes(right)
-        x = (x[0] - eps, x[1] - eps, x[2] + eps, x[3] + eps) if eps else x
         ia, ib = left.column("id").to_numpy(), right.column("id").to_numpy()
-        found = [pa.record_batch([pa.array(ia[i]), pa.array(ib[j])], schema=_PAIR_SCHEMA) for i, j, _ in sweep_pairs(x, y) if len(i)]
-        return pa.Table.from_batches(found, schema=_PAIR_SCHEMA)
+        found = []
+        for i, j, _ in sweep_pairs(x, y):
+            columns = [ia[i], ib[j]]
+            if points and len(i):
+                columns += [np.full(len(i), left.column(k)[0].as_py(), np.int64) for k in keys]
+                columns += [np.maximum(x[c][i], y[c][j]) for c in (0, 1)]
+            if len(i):
+                found.append(pa.record_batch([pa.array(c) for c in columns], schema=schema))
+        return pa.Table.from_batches(found, schema=schema)
 
     columns = [*keys, "id", *CORNERS]
     b = b.select(*columns).toDF(*columns)  # new attributes, should both sides come from one frame
-    return a.select(*columns).groupBy(*keys).cogroup(b.groupBy(*keys)).applyInArrow(run, PAIRS)
-
-
-def routing_depth(rows: int, target_rows: int, bits: int) -> int:
-    """Depth whose number of cells brings about ``target_rows`` rows to a cell of uniform data."""
-    depth = 0
-    while depth < min(bits, 12) and rows > target_rows * 4**depth:
-        depth += 1
-    return depth
-
-
-def _sweep(a: DataFrame, b: DataFrame, test: Column, bits: int, descent: int, eps: int, target_rows: int, max_group: int) -> DataFrame:
-    rows = a.count() + b.count()
-    depth = routing_depth(rows, target_rows, bits)
-    low = F.col("level") >= depth
-    own = lambda df: df.where(low).withColumn("route", _cell("xl", "yl", F.lit(depth), bits))
-    down = bits - depth
-
-    def spread(df: DataFrame) -> DataFrame:
-        top = df.where(~low)
-        top = top.withColumn("cx", F.explode(F.sequence(F.shiftright("xl", down), F.shiftright("xh", down)))).withColumn("cy", F.explode(F.sequence(F.shiftright("yl", down), F.shiftright("yh", down))))
-        return top.withColumn("route", F.shiftleft(F.col("cx"), 31).bitwiseOR(F.col("cy"))).drop("cx", "cy")
-
-    # a cell with more rows than a task should hold is cut on the first side; the second is sent to each cut
-    crowded = own(a).groupBy("route").agg(F.ceil(F.count(F.lit(1)) / max_group).cast("int").alias("cuts")).where("cuts > 1")
-
-    def cut(df: DataFrame, first: bool) -> DataFrame:
-        joined = df.join(crowded, "route", "left")
-        cuts = F.coalesce("cuts", F.lit(1))
-        salt = F.pmod(F.xxhash64("id"), cuts).cast("int") if first else F.explode(F.sequence(F.lit(0), cuts - 1))
-        return joined.withColumn("cut", salt).drop("cuts")
-
-    keys = ["route", "cut"]
-    parts = [
-        sweep_groups(cut(own(a), True), cut(own(b), False), keys),
-        sweep_groups(cut(spread(a), True), cut(own(b), False), keys),
-        sweep_groups(cut(own(a), True), cut(spread(b), False), keys),
-        _ancestor(a.where(~low), b.where(~low), test, bits, descent),
-    ]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return a.select(*columns).groupBy(*keys).cogroup(b.groupBy(*keys)).applyInArrow(run, ddl)
+
+
+def _sweep(a: DataFrame, b: DataFrame, bits: int, curve: str, part_rows: int, max_group: int) -> DataFrame:
+    """One group for each part of the curve, cut on both sides where a part holds more than ``max_group`` rows."""
+    from gridloom.operators.merge_join import plan_parts, routed, with_key
 
+    a, b = with_key(a, bits, curve), with_key(b, bits, curve)
+    parts = plan_parts(a, b, bits, curve, part_rows)
+    starts = np.array(parts.starts, np.int64)
+    cut = lambda rows: F.expr("cast(split('" + ",".join(str(-(-n // max_group) or 1) for n in rows) + "', ',') AS array<int>)")
 
-def level_join(a: DataFrame, b: DataFrame, predicate: Overlap | None = None, strategy: str = "auto", bits: int = 20, descent: int = 2, bitmap_level: int | None = None, bitmap_level_both: int | None = None, target_rows: int = 20_000, max_group: int = 200_000) -> DataFrame:
-    """(a_id, b_id) of all pairs whose boxes satisfy the predicate's filter step."""
+    def dealt(keyed: DataFrame, right: bool) -> DataFrame:
+        rows = routed(keyed, parts, right)
+        mine, other = (parts.rows_b, parts.rows_a) if right else (parts.rows_a, parts.rows_b)
+        spot = F.pmod(F.xxhash64("id"), F.get(cut(mine), F.col("part"))).cast("int")
+        every = F.explode(F.sequence(F.lit(0), F.get(cut(other), F.col("part")) - 1))
+        i, j = (every, spot) if right else (spot, every)
+        rows = rows.withColumn("i", i).withColumn("j", j)
+        return rows.select("part", "i", "j", (F.col("kind") >= 128).alias("carried"), "id", *CORNERS)
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        boxes = lambda t: tuple(t.column(c).to_numpy() for c in CORNERS)
+        x, y = boxes(left), boxes(right)
+        ia, ib = left.column("id").to_numpy(), right.column("id").to_numpy()
+        ca, cb = (t.column("carried").to_numpy(zero_copy_only=False) if t.num_rows else np.zeros(0, bool) for t in (left, right))
+        found = []
+        for i, j, _ in sweep_pairs(x, y):
+            twice = ca[i] & cb[j]
+            if twice.any():  # two carried rows count where the corner of their common box lies
+                k = np.flatnonzero(twice)
+                rx, ry = (np.maximum(x[c][i[k]], y[c][j[k]]).astype(np.int64) for c in (0, 1))
+                owner = np.searchsorted(starts, curve_numpy(rx, ry, bits, curve), side="right") - 1
+                keep = np.ones(len(i), bool)
+                keep[k[owner != left.column("part")[0].as_py()]] = False
+                i, j = i[keep], j[keep]
+            found.append(pa.record_batch([pa.array(ia[i]), pa.array(ib[j])], schema=_PAIR_SCHEMA))
+        return pa.Table.from_batches(found, schema=_PAIR_SCHEMA)
+
+    left, right = dealt(a, False), dealt(b, True)
+    right = right.toDF(*right.columns)  # new attributes, should both sides come from one frame
+    return left.groupBy("part", "i", "j").cogroup(right.groupBy("part", "i", "j")).applyInArrow(run, PAIRS)
+
+
+def level_join(a: DataFrame, b: DataFrame, predicate: Overlap | None = None, strategy: str = "auto", bits: int = 20, descent: int | None = None, bitmap_level: int | None = None, bitmap_level_both: int | None = None, part_rows: int | None = None, max_group: int = 200_000, curve: str = "zorder") -> DataFrame:
+    """(a_id, b_id) of all pairs whose boxes satisfy the predicate's filter step.
+
+    Descriptors that carry a ``key`` (made with the same ``curve``) keep it, unless the predicate grows boxes.
+    """
     from gridloom.operators.bitmap import bitmap_filter, occupancy
+    from gridloom.operators.merge_join import PART_ROWS, merge_join
 
     predicate = predicate or Overlap()
     eps, last = growth(predicate), (1 << bits) - 1
     if eps:  # the first input is grown before levels are taken, so that cells meet
         a = expand_boxes(a.drop("level", "key"), eps, last)
-    a, b = _slim(with_level(a, bits)), _slim(with_level(b, bits))
+    keep = lambda df: ("key",) if strategy in ("auto", "merge", "sweep") and "key" in df.columns else ()
+    a, b = _slim(with_level(a, bits), keep(a)), _slim(with_level(b, bits), keep(b))
     if bitmap_level is not None or bitmap_level_both is not None:
         level = bitmap_level if bitmap_level is not None else bitmap_level_both
         b = bitmap_filter(b, occupancy(a, level, bits=bits), level, bits=bits)
@@ -172,14 +223,14 @@ def level_join(a: DataFrame, b: DataFrame, predicate: Overlap | None = None, str
         a = bitmap_filter(a, occupancy(b, bitmap_level_both, bits=bits), bitmap_level_both, bits=bits)
     # the first input is grown already: plain overlap is the predicate's box test
     test = Overlap().boxes("a", "b")
-    if strategy == "auto":  # equal cells decide; generated code throughout
-        strategy = "ancestor"
+    if strategy in ("auto", "merge"):
+        return merge_join(a, b, bits, curve, part_rows or PART_ROWS)
     if strategy == "ancestor":
         return _ancestor(a, b, test, bits, descent)
     if strategy in ("level_pairs", "literal"):
         return _level_pairs(a, b, test, bits, literal=strategy == "literal")
     if strategy == "sweep":
-        return _sweep(a, b, test, bits, descent, 0, target_rows, max_group)
+        return _sweep(a, b, bits, curve, part_rows or PART_ROWS, max_group)
     if strategy == "broadcast":
         na, nb = a.count(), b.count()
         small = "a" if na <= nb else "b"

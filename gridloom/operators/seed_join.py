@@ -10,7 +10,7 @@ from gridloom.functions.grid import CORNERS
 from gridloom.operators.kernels import rtree_probe
 from gridloom.operators.level_join import PAIRS, _PAIR_SCHEMA
 from gridloom.operators.predicates import Overlap, growth
-from gridloom.operators.tile_join import tile_partitions
+from gridloom.operators.tile_join import partitions_for, tile_partitions
 
 _HASH = (668265263, 374761393)
 #: Partitions: their boxes go to every task.
@@ -27,7 +27,9 @@ def seed_centres(a: DataFrame, partitions: int, seed: int = 0) -> DataFrame:
     h = F.pmod(F.col("id").cast("long") * _HASH[0] + (seed + 1) * _HASH[1], F.lit(1 << 32))
     h = F.pmod(h.bitwiseXOR(F.shiftright(h, 15)) * _HASH[0], F.lit(1 << 32))
     drawn = a.select("id", (F.col("xl") + F.col("xh")).alias("cx2"), (F.col("yl") + F.col("yh")).alias("cy2"), h.alias("h"))
-    rows = drawn.orderBy("h", "id").limit(min(partitions, MOST_PARTITIONS)).collect()
+    if partitions > MOST_PARTITIONS:
+        raise ValueError(f"{partitions} partitions; their boxes go to every task, so {MOST_PARTITIONS} at most")
+    rows = drawn.orderBy("h", "id").limit(partitions).collect()
     data = [(i, r["cx2"], r["cy2"]) for i, r in enumerate(rows)]
     return a.sparkSession.createDataFrame(data, "pid int, cx2 long, cy2 long")
 
@@ -84,10 +86,19 @@ def seed_mbrs(assigned: DataFrame) -> DataFrame:
     return assigned.groupBy("pid").agg(F.min("xl").alias("pxl"), F.min("yl").alias("pyl"), F.max("xh").alias("pxh"), F.max("yh").alias("pyh"))
 
 
-def seed_replicate(b: DataFrame, mbrs: DataFrame) -> DataFrame:
-    """A copy of each second-input row for every partition it meets; rows that meet none go."""
-    meets = F.expr("xl <= pxh AND pxl <= xh AND yl <= pyh AND pyl <= yh")
-    return b.select("id", *CORNERS).join(F.broadcast(mbrs), meets).select("id", *CORNERS, F.col("pid").cast("int").alias("pid"))
+def seed_replicate(b: DataFrame, mbrs: DataFrame, bits: int = 20, depth: int = 4) -> DataFrame:
+    """A copy of each second-input row for every partition it meets; rows that meet none go.
+
+    Rows and partition boxes meet in the cells of a grid (4^depth) that both touch, once for each pair:
+    in the cell of the lower-left corner of what they share.
+    """
+    down, last = bits - depth, (1 << bits) - 1
+    at = lambda c: F.shiftright(F.least(F.greatest(F.col(c), F.lit(0)), F.lit(last)), down)
+    gridded = lambda df, xl, yl, xh, yh: df.withColumn("cx", F.explode(F.sequence(at(xl), at(xh)))).withColumn("cy", F.explode(F.sequence(at(yl), at(yh))))
+    boxes = gridded(mbrs, "pxl", "pyl", "pxh", "pyh")
+    met = gridded(b.select("id", *CORNERS), *CORNERS).join(boxes, ["cx", "cy"]).where("xl <= pxh AND pxl <= xh AND yl <= pyh AND pyl <= yh")
+    met = met.withColumns({"rx": F.greatest("xl", "pxl"), "ry": F.greatest("yl", "pyl")}).where((F.col("cx") == at("rx")) & (F.col("cy") == at("ry")))
+    return met.select("id", *CORNERS, F.col("pid").cast("int").alias("pid"))
 
 
 def rtree_groups(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
@@ -104,12 +115,16 @@ def rtree_groups(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
     return a.select(*columns).groupBy(*keys).cogroup(b.groupBy(*keys)).applyInArrow(run, PAIRS)
 
 
-def seed_join(a: DataFrame, b: DataFrame, predicate: Overlap | None = None, partitions: int = 40, seed: int = 0, mode: str = "batch", rounds: int = 1, local: str = "rtree", max_rows_per_partition: int | None = None) -> DataFrame:
-    """(a_id, b_id) by sampled centres. ``local``: rtree, or nested for an equi-join with a box test."""
+def seed_join(a: DataFrame, b: DataFrame, predicate: Overlap | None = None, partitions: int | None = None, seed: int = 0, mode: str = "batch", rounds: int = 1, local: str = "rtree", max_rows_per_partition: int | None = None, memory_rows: int | None = None) -> DataFrame:
+    """(a_id, b_id) by sampled centres. ``local``: rtree, or nested for an equi-join with a box test.
+
+    Without ``partitions`` their number follows from the buffer (``memory_rows``, or a tenth of both inputs).
+    """
     eps = growth(predicate or Overlap())
     a, b = a.select("id", *CORNERS), b.select("id", *CORNERS)
     if eps:
         a = a.select("id", (F.col("xl") - eps).alias("xl"), (F.col("yl") - eps).alias("yl"), (F.col("xh") + eps).alias("xh"), (F.col("yh") + eps).alias("yh"))
+    partitions = partitions or 4 * partitions_for(a, b, memory_rows)
     centres = seed_centres(a, partitions, seed)
     assigned = seed_assign(a, centres, mode)
     for _ in range(rounds - 1):

@@ -12,6 +12,10 @@ from gridloom.operators.predicates import Overlap, growth
 
 # fixed values: constants of the portable tile hash
 _HASH = (668265263, 374761393)
+#: Tiles that may be broadcast as rows: some 20 MB of hash table.
+BROADCAST_TILES = 1 << 18
+#: Rounds in which crowded partitions are dealt anew, and the pieces of one round.
+ROUNDS, PIECES = 4, 1 << 12
 
 
 def tile_partitions(size_a: float, size_b: float, memory: float) -> int:
@@ -19,6 +23,13 @@ def tile_partitions(size_a: float, size_b: float, memory: float) -> int:
     return max(1, math.ceil((size_a + size_b) / memory))
 
 
+def partitions_for(a: DataFrame, b: DataFrame, memory_rows: int | None = None, share: float = 0.1) -> int:
+    """Partitions by the formula for a buffer of ``memory_rows`` rows, or of a share of both inputs."""
+    if memory_rows is None:
+        return tile_partitions(1.0, 1.0, 2.0 * share)
+    return tile_partitions(a.count(), b.count(), memory_rows)
+
+
 def tile_to_partition(tile_x: Column, tile_y: Column, tiles: int, partitions: int, mapping: str, seed: int = 0) -> Column:
     """Partition of a tile: round_robin over row-major numbers, hash, or square blocks of tiles."""
     number = tile_y * tiles + tile_x
@@ -68,65 +79,78 @@ def choose_tiles(a: DataFrame, partitions: int, mapping: str = "hash", bits: int
 
 
 def tile_filter(a: DataFrame, b: DataFrame, tiles: int, bits: int = 20) -> DataFrame:
-    """Second-input rows that touch a tile occupied by the first input; at most tiles^2 are broadcast."""
+    """Second-input rows that touch a tile occupied by the first input; up to BROADCAST_TILES tiles are broadcast."""
     held = touched_tiles(a, tiles, bits).select("tx", "ty").distinct()
-    held = F.broadcast(held) if tiles <= 4096 else held
+    held = F.broadcast(held) if tiles * tiles <= BROADCAST_TILES else held
     ids = touched_tiles(b, tiles, bits).join(held, ["tx", "ty"], "left_semi").select(F.col("id").alias("k")).distinct()
     return b.join(ids, F.col("id") == F.col("k"), "left_semi")
 
 
-def _resplit(df: DataFrame, crowded: dict[int, int], tiles: int, partitions: int, mapping: str, bits: int, depth: int) -> DataFrame:
-    """Copies of the rows of crowded partitions, dealt anew by a hash with another seed (column sub)."""
-    cuts = F.coalesce(F.element_at(F.create_map(*[F.lit(x) for kv in crowded.items() for x in kv]), F.col("pid")), F.lit(1))
-    rows, cols = _tile_range(("yl", "yh"), tiles, bits), _tile_range(("xl", "xh"), tiles, bits)
+class _Path:
+    """Where a tile's rows go: its partition, and for crowded ones the pieces of each further round."""
+
+    def __init__(self, tiles: int, partitions: int, mapping: str, bits: int):
+        self.tiles, self.partitions, self.mapping, self.bits = tiles, partitions, mapping, bits
+        self.rounds: list[dict[int, int]] = []
 
-    def sub(x: Column, y: Column) -> Column:
-        mine = tile_to_partition(x, y, tiles, partitions, mapping) == F.col("pid")
-        spread = tile_to_partition(x, y, tiles, 1 << 20, "hash", seed=depth + 1)
-        return F.when(mine, F.pmod(spread, cuts))
+    def of(self, x: Column, y: Column) -> Column:
+        code = tile_to_partition(x, y, self.tiles, self.partitions, self.mapping).cast("long")
+        for k, crowded in enumerate(self.rounds, 1):
+            cuts = F.element_at(F.create_map(*[F.lit(v).cast("long") for kv in crowded.items() for v in kv]), code)
+            piece = F.pmod(tile_to_partition(x, y, self.tiles, 1 << 20, "hash", seed=k), F.coalesce(cuts, F.lit(1)))
+            code = code * PIECES + piece
+        return code
 
-    subs = F.array_compact(F.flatten(F.transform(rows, lambda y: F.transform(cols, lambda x: sub(x, y)))))
-    return df.withColumn("sub", F.explode(F.array_distinct(subs)))
+    def deal(self, df: DataFrame) -> DataFrame:
+        """A copy of each row for every different place its tiles go to (column place)."""
+        rows, cols = _tile_range(("yl", "yh"), self.tiles, self.bits), _tile_range(("xl", "xh"), self.tiles, self.bits)
+        return df.withColumn("place", F.explode(F.array_distinct(F.flatten(F.transform(rows, lambda y: F.transform(cols, lambda x: self.of(x, y)))))))
+
+    def refine(self, a: DataFrame, b: DataFrame, most: int) -> None:
+        """Rounds until no place holds more than ``most`` rows, or a round gains nothing (one crowded tile)."""
+        before = None
+        for _ in range(ROUNDS):
+            load = self.deal(a).select("place").unionByName(self.deal(b).select("place")).groupBy("place").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > most)
+            crowded = {r["place"]: min(PIECES, math.ceil(r["n"] / most)) for r in load.collect()}  # one row for a crowded place
+            if not crowded or before is not None and sum(crowded.values()) >= before:
+                return
+            before = sum(crowded.values())
+            self.rounds.append(crowded)
 
 
 def tile_join(
-    a: DataFrame, b: DataFrame, predicate: Overlap | None = None, tiles: int = 32, partitions: int = 10, mapping: str = "hash", filter: bool = False,
-    local: str = "sql", dedup: str = "hash", max_rows_per_partition: int | None = None, bits: int = 20,
+    a: DataFrame, b: DataFrame, predicate: Overlap | None = None, tiles: int = 32, partitions: int | None = None, mapping: str = "hash", filter: bool = False,
+    local: str = "sweep", dedup: str = "hash", max_rows_per_partition: int | None = None, memory_rows: int | None = None, bits: int = 20,
 ) -> DataFrame:
-    """(a_id, b_id) by tiles. ``dedup``: hash, sort, refpoint (no exchange), or none for the raw candidates."""
+    """(a_id, b_id) by tiles, a plane sweep in each pair of partitions (``local="sql"``: an equi-join).
+
+    Without ``partitions`` their number follows from the buffer (``memory_rows``, or a tenth of both
+    inputs). Places with more than ``max_rows_per_partition`` rows are dealt anew, round after round.
+    ``dedup``: hash, sort, refpoint (no exchange), or none for the raw candidates.
+    """
     eps = growth(predicate or Overlap())
     a, b = a.select("id", *CORNERS), b.select("id", *CORNERS)
     if eps:
         a = a.select("id", (F.col("xl") - eps).alias("xl"), (F.col("yl") - eps).alias("yl"), (F.col("xh") + eps).alias("xh"), (F.col("yh") + eps).alias("yh"))
+    partitions = partitions or partitions_for(a, b, memory_rows)
     if filter:
         b = tile_filter(a, b, tiles, bits)
-    ra, rb = tile_assign(a, tiles, partitions, mapping, bits), tile_assign(b, tiles, partitions, mapping, bits)
-    keys = ["pid"]
+    path = _Path(tiles, partitions, mapping, bits)
     if max_rows_per_partition:
-        load = ra.select("pid").unionByName(rb.select("pid")).groupBy("pid").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > max_rows_per_partition)
-        crowded = {r["pid"]: math.ceil(r["n"] / max_rows_per_partition) for r in load.collect()}  # at most ``partitions`` rows
-        if crowded:
-            ra, rb = (_resplit(x, crowded, tiles, partitions, mapping, bits, 1) for x in (ra, rb))
-            keys.append("sub")
-    if dedup == "refpoint":
-        local = "sql"
+        path.refine(a, b, max_rows_per_partition)
+    ra, rb = path.deal(a), path.deal(b)
+    by_point = dedup == "refpoint"
     if local == "sweep":
-        found = sweep_groups(ra, rb, keys)
+        found = sweep_groups(ra, rb, ["place"], points=by_point)
     else:
-        same = None
-        for k in keys:
-            e = F.col(f"a.{k}") == F.col(f"b.{k}")
-            same = e if same is None else same & e
-        met = ra.alias("a").join(rb.alias("b"), same & Overlap().boxes("a", "b"))
-        if dedup == "refpoint":
-            # a pair is kept where the tile of its common lower-left corner belongs
-            point = lambda c: F.shiftright(F.greatest(F.greatest(f"a.{c}", f"b.{c}"), F.lit(0)) * tiles, bits)
-            own = tile_to_partition(point("xl"), point("yl"), tiles, partitions, mapping) == F.col("a.pid")
-            if "sub" in keys:
-                cuts = F.coalesce(F.element_at(F.create_map(*[F.lit(x) for kv in crowded.items() for x in kv]), F.col("a.pid")), F.lit(1))
-                own &= F.pmod(tile_to_partition(point("xl"), point("yl"), tiles, 1 << 20, "hash", seed=2), cuts) == F.col("a.sub")
-            met = met.where(own)
-        found = met.select(F.col("a.id").alias("a_id"), F.col("b.id").alias("b_id"))
+        met = ra.alias("a").join(rb.alias("b"), (F.col("a.place") == F.col("b.place")) & Overlap().boxes("a", "b"))
+        corner = lambda c: F.greatest(f"a.{c}", f"b.{c}")
+        found = met.select(F.col("a.id").alias("a_id"), F.col("b.id").alias("b_id"), F.col("a.place").alias("place"), corner("xl").alias("rx"), corner("yl").alias("ry"))
+    if by_point:
+        # a pair is kept where the tile of its common lower-left corner belongs
+        tile = lambda c: F.shiftright(F.least(F.greatest(F.col(c), F.lit(0)), F.lit((1 << bits) - 1)) * tiles, bits)
+        found = found.where(path.of(tile("rx"), tile("ry")) == F.col("place"))
+    found = found.select("a_id", "b_id")
     if dedup in ("none", "refpoint"):
         return found
     if dedup == "hash":

@@ -7,9 +7,9 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from gridloom.functions.grid import CORNERS, curve_key, gray_key, hilbert_key, level_expr, zorder_key
 from gridloom.operators import bitmap, seed_join as seeds, tile_join as tiles
 from gridloom.operators.brute_join import brute_join
-from gridloom.operators.describe import coverage, describe, level_histogram, shift_boxes, with_level, window_query
+from gridloom.operators.describe import ancestor_cells, append_level_store, coverage, describe, level_histogram, mbr_agg, read_level_store, read_store_bitmap, scale_boxes, shift_boxes, with_level, window_query, write_level_store
 from gridloom.operators.level_join import anti_join, left_outer_join, level_join, multiway_join, refine, self_join, semi_join, within_distance
-from gridloom.operators.predicates import Adjacent, Contains, Overlap, Within, segments_cross
+from gridloom.operators.predicates import Adjacent, Contains, Inside, Overlap, Within, segments_cross
 from gridloom.plans import cost
 from gridloom.sources.fixtures import BITS, DUCK, LAST, SIDE, duck, load, load_boxes, sql_of
 
@@ -28,18 +28,24 @@ def _predicate(eps: int):
 
 def _methods() -> dict:
     return {
+        "level_merge": lambda a, b, p: level_join(a, b, p, "merge"),
+        "level_merge_hilbert": lambda a, b, p: level_join(a, b, p, "merge", curve="hilbert"),
+        "level_merge_gray": lambda a, b, p: level_join(a, b, p, "merge", curve="gray"),
         "level_ancestor": lambda a, b, p: level_join(a, b, p, "ancestor"),
         "level_sweep": lambda a, b, p: level_join(a, b, p, "sweep"),
         "level_broadcast": lambda a, b, p: level_join(a, b, p, "broadcast"),
         "level_pairs": lambda a, b, p: level_join(a, b, p, "level_pairs"),
         "level_prefix_only": lambda a, b, p: level_join(a, b, p, "ancestor", descent=0),
-        "tile": lambda a, b, p: tiles.tile_join(a, b, p, tiles=8, partitions=10, mapping="round_robin"),
-        "tile_many": lambda a, b, p: tiles.tile_join(a, b, p, tiles=32, partitions=10, mapping="round_robin"),
-        "tile_sweep_sort": lambda a, b, p: tiles.tile_join(a, b, p, tiles=16, partitions=16, mapping="hash", local="sweep", dedup="sort"),
+        # partitions by the formula, for a buffer of a tenth of both inputs
+        "tile": lambda a, b, p: tiles.tile_join(a, b, p, tiles=8, mapping="round_robin"),
+        "tile_many": lambda a, b, p: tiles.tile_join(a, b, p, tiles=32, mapping="round_robin"),
+        "tile_buffer": lambda a, b, p: tiles.tile_join(a, b, p, tiles=32, memory_rows=4000, max_rows_per_partition=4000),
+        "tile_equijoin": lambda a, b, p: tiles.tile_join(a, b, p, tiles=8, partitions=64, mapping="round_robin", local="sql"),
+        "tile_sweep_sort": lambda a, b, p: tiles.tile_join(a, b, p, tiles=16, partitions=16, mapping="hash", dedup="sort"),
         "tile_block": lambda a, b, p: tiles.tile_join(a, b, p, tiles=16, partitions=16, mapping="block"),
         "tile_refpoint": lambda a, b, p: tiles.tile_join(a, b, p, tiles=32, partitions=64, mapping="hash", dedup="refpoint"),
         "tile_repartitioned": lambda a, b, p: tiles.tile_join(a, b, p, tiles=64, partitions=8, mapping="hash", max_rows_per_partition=1500),
-        "seed_batch": lambda a, b, p: seeds.seed_join(a, b, p, partitions=40),
+        "seed_batch": lambda a, b, p: seeds.seed_join(a, b, p),
         "seed_rounds": lambda a, b, p: seeds.seed_join(a, b, p, partitions=40, rounds=2, max_rows_per_partition=1000),
         "seed_nested": lambda a, b, p: seeds.seed_join(a, b, p, partitions=40, local="nested"),
         "seed_sequential": lambda a, b, p: seeds.seed_join(a, b, p, partitions=40, mode="sequential"),
@@ -47,7 +53,7 @@ def _methods() -> dict:
     }
 
 
-_EVERYWHERE = ("level_ancestor", "level_sweep", "tile", "tile_many", "seed_batch")
+_EVERYWHERE = ("level_merge", "level_ancestor", "level_sweep", "tile", "tile_many", "seed_batch")
 
 
 def _join_query(workload: str, method: str):
@@ -224,6 +230,81 @@ def _io_sql() -> str:
     return f"WITH p AS ({p}) " + " UNION ALL ".join(f"SELECT '{n}' AS part, round(({e})::DOUBLE, 6) AS pages FROM p" for n, e in parts.items())
 
 
+def _sort_costs(spark, sf_dir):
+    """Sorting the levels of uniform squares, and joining re-split tile partitions."""
+    rows = []
+    for d in _SIDES:
+        levels = cost.level_fractions(d)
+        rows += [(d, "level_sort", cost.level_sort_io(_COST, levels, levels)), (d, "level_sort_printed", cost.level_sort_io(_COST, levels, levels, as_printed=True))]
+    rows.append((0.0, "tile_join_repartitioned", cost.tile_join_io_repartitioned(_COST)))
+    return _frame(spark, [(d, n, round(float(v), 6)) for d, n, v in rows], "d double, part string, pages double")
+
+
+def _sort_costs_sql() -> str:
+    passes = "CASE WHEN n <= 1 THEN 1 ELSE greatest(1, ceil(ln(n) / ln(50.0::DOUBLE) - 1e-12)) END"
+    fractions = _level_fractions_sql().replace("round(CASE", "(CASE").replace("END, 9) AS share", "END) AS share")
+    return f"""
+WITH f AS (SELECT d, level, s * share AS n FROM ({fractions}) x, (SELECT unnest([1000.0, 1500.0])::DOUBLE AS s) y), io AS (SELECT d, level, {passes} * n AS pages FROM f)
+SELECT d, 'level_sort' AS part, round(2 * sum(pages), 6) AS pages FROM io GROUP BY d
+UNION ALL SELECT d, 'level_sort_printed', round(2 * sum(pages) FILTER (WHERE level > 0), 6) FROM io GROUP BY d
+UNION ALL SELECT 0.0::DOUBLE, 'tile_join_repartitioned', round((2.2 * 1.2 * 1000 / 2 + 2.4 * 1.4 * 1500 / 2 + 400)::DOUBLE, 6)"""
+
+
+def _store(spark, name: str) -> str:
+    """A fresh folder for a level store: in the cluster's shared folder, or a temporary one where none is set."""
+    import tempfile
+    import uuid
+
+    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="gridloom-store-")
+    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
+def _appended_store(spark, sf_dir):
+    """One half of a set written as a level store, the other appended; rows and key ranges by level."""
+    boxes, path = describe(load_boxes(spark, sf_dir, "tri"), curve="zorder"), _store(spark, "levels")
+    write_level_store(boxes.where("id % 2 = 0"), path)
+    append_level_store(boxes.where("id % 2 <> 0"), path)
+    return read_level_store(spark, path).groupBy("level").agg(F.count(F.lit(1)).alias("n"), F.min("key").alias("low"), F.max("key").alias("high"))
+
+
+def _static_bitmap(spark, sf_dir):
+    """The second input filtered by the bitmap that is kept beside the first one's store."""
+    a, b = _two(spark, sf_dir, ("left_sq1", "sq2"))
+    path, half = _store(spark, "bitmap"), F.col("id") % 2 == 0
+    described = describe(a, curve="zorder")
+    write_level_store(described.where(half), path, bitmap_level=7)
+    append_level_store(described.where(~half), path, bitmap_level=7)
+    return bitmap.bitmap_filter(b, read_store_bitmap(spark, path, 7), 7)
+
+
+def _stored_keys(spark, sf_dir):
+    """Keys made once, when the sets were stored: the merge takes level and key as they are."""
+    paths = []
+    for name in _W1:
+        paths.append(_store(spark, name))
+        write_level_store(describe(load_boxes(spark, sf_dir, name), curve="zorder"), paths[-1])
+    return level_join(*(read_level_store(spark, p) for p in paths), strategy="merge")
+
+
+def _area_sums(spark, sf_dir):
+    """Common area with all partners, summed for each entity."""
+    a, b = _two(spark, sf_dir)
+    met = level_join(a, b).join(a.alias("a"), F.col("a_id") == F.col("a.id")).join(b.alias("b"), F.col("b_id") == F.col("b.id"))
+    area = (F.least("a.xh", "b.xh") - F.greatest("a.xl", "b.xl")) * (F.least("a.yh", "b.yh") - F.greatest("a.yl", "b.yl"))
+    return met.groupBy("a_id").agg(F.sum(area).alias("area"))
+
+
+def _load_percentiles(spark, sf_dir):
+    """How evenly a mapping spreads the copies: mean and exact percentiles of the partitions' rows."""
+    loads = tiles.tile_loads(load_boxes(spark, sf_dir, "sq1"), 32, 16, "round_robin")
+    return loads.agg(F.round(F.avg("rows"), 6).alias("mean"), *[F.round(F.expr(f"percentile(rows, {q})"), 6).alias(f"p{int(100 * q)}") for q in (0.1, 0.5, 0.9)], F.max("rows").alias("most"))
+
+
+def _densest(spark, sf_dir):
+    cells = load_boxes(spark, sf_dir, "cluster").groupBy(F.shiftright("xl", 12).alias("cx"), F.shiftright("yl", 12).alias("cy")).agg(F.count(F.lit(1)).alias("n"))
+    return cells.orderBy(F.desc("n"), "cx", "cy").limit(20)
+
+
 def _compare(spark, sf_dir):
     rows = []
     for ra in (1.0, 1.5, 2.0, 4.0):
@@ -299,6 +380,10 @@ def _around() -> dict:
         lambda s, d: within_distance(load_boxes(s, d, "natbox"), load_boxes(s, d, "partpt"), Contains()),
         f"SELECT a.id AS a_id, b.id AS b_id FROM {duck('natbox')} a, {duck('partpt')} b WHERE a.xl <= b.xl AND b.xh <= a.xh AND a.yl <= b.yl AND b.yh <= a.yh",
     )
+    q["q_box_in_box"] = (
+        lambda s, d: within_distance(load_boxes(s, d, "tri"), load_boxes(s, d, "sq1"), Inside()),
+        f"SELECT a.id AS a_id, b.id AS b_id FROM {duck('tri')} a, {duck('sq1')} b WHERE b.xl <= a.xl AND a.xh <= b.xh AND b.yl <= a.yl AND a.yh <= b.yh",
+    )
     q["q_semi"] = (lambda s, d: semi_join(*_two(s, d)), f"SELECT * FROM {duck('sq1')} WHERE id IN (SELECT a_id FROM {w1} p)")
     q["q_anti"] = (lambda s, d: anti_join(*_two(s, d)), f"SELECT * FROM {duck('sq1')} WHERE id NOT IN (SELECT a_id FROM {w1} p)")
     q["q_left_outer"] = (lambda s, d: left_outer_join(*_two(s, d)), f"SELECT x.id AS a_id, p.b_id FROM {duck('sq1')} x LEFT JOIN {w1} p ON x.id = p.a_id")
@@ -337,6 +422,30 @@ def _around() -> dict:
         f"WITH s AS (SELECT unnest([{', '.join(map(str, _SIDES))}])::DOUBLE AS d), t AS (SELECT d, j FROM s, (SELECT unnest(range(0, 8))::INT AS j) k WHERE d <= pow(2, -j)) SELECT d, j, round(1 - d * pow(2, j + 1) + d * d * pow(2, 2 * j), 9) AS inside, round(d * pow(2, j + 1) - d * d * pow(2, 2 * j), 9) AS copied FROM t",
     )
     q["q_cost_io"] = (_io, _io_sql())
+    q["q_cost_sort"] = (_sort_costs, _sort_costs_sql())
+    q["q_w10_stored_keys"] = (_stored_keys, _join_sql("w1"))
+    centred = f"WITH c AS (SELECT id, {_LEVEL} AS level, (xl + xh) >> 1 AS x, (yl + yh) >> 1 AS y FROM {duck('tri')})"
+    q["q_store_append"] = (_appended_store, f"{centred}, k AS (SELECT level, {_INTERLEAVE} AS key FROM c) SELECT level, count(*) AS n, min(key) AS low, max(key) AS high FROM k GROUP BY level")
+    q["q_bitmap_static"] = (_static_bitmap, f"SELECT * FROM {duck('sq2')} WHERE id IN ({kept7})")
+    partners = f"(SELECT count(*) FROM {duck('sq2')} b WHERE EXISTS (SELECT 1 FROM {duck('left_sq1')} a WHERE {_BOX.format(e=0)}))"
+    q["q_bitmap_quality"] = (
+        lambda s, d: bitmap.bitmap_quality(*_two(s, d, ("left_sq1", "sq2")), levels=[2, 4, 6, 8]),
+        " UNION ALL ".join(f"SELECT {n} AS level, {4**n}::BIGINT AS bits, k AS kept, round(k / (SELECT count(*) FROM {duck('sq2')} t)::DOUBLE, 9) AS kept_frac, k - {partners} AS false_keep FROM (SELECT count(*) AS k FROM ({_kept_sql('left_sq1', 'sq2', n)}) k) x" for n in (2, 4, 6, 8)),
+    )
+    for method, join in (("level", lambda a, b: level_join(a, b)), ("tile", lambda a, b: tiles.tile_join(a, b)), ("seed", lambda a, b: seeds.seed_join(a, b))):
+        q[f"q_unfiltered_{method}"] = (lambda s, d, join=join: join(*_two(s, d, ("left_sq1", "sq2"))), filtered)
+    q["q_scale"] = (lambda s, d: scale_boxes(load_boxes(s, d, "sq1"), 1.5, LAST), f"SELECT id, xl, yl, least(xl + floor((xh - xl) * 1.5::DOUBLE)::BIGINT, {LAST}) AS xh, least(yl + floor((yh - yl) * 1.5::DOUBLE)::BIGINT, {LAST}) AS yh FROM {duck('sq1')}")
+    q["q_ancestor_cells"] = (lambda s, d: ancestor_cells(load_boxes(s, d, "sq1"), top=2), f"SELECT id, up::INT AS level, xl >> ({BITS} - up)::INT AS cx, yl >> ({BITS} - up)::INT AS cy FROM (SELECT *, unnest(range(2, l + 1)) AS up FROM (SELECT *, {_LEVEL} AS l FROM {duck('sq1')}) z WHERE l >= 2) y")
+    q["q_mbr_by_level"] = (lambda s, d: mbr_agg(with_level(load_boxes(s, d, "tri")), "level"), f"SELECT {_LEVEL} AS level, min(xl) AS xl, min(yl) AS yl, max(xh) AS xh, max(yh) AS yh FROM {duck('tri')} GROUP BY 1")
+    q["q_load_percentiles"] = (
+        _load_percentiles,
+        f"SELECT round(avg(rows), 6) AS mean, round(quantile_cont(rows, 0.1), 6) AS p10, round(quantile_cont(rows, 0.5), 6) AS p50, round(quantile_cont(rows, 0.9), 6) AS p90, max(rows) AS most FROM (SELECT pid, count(*) AS rows FROM ({_tile_sql('sq1', 32, 16, 'round_robin')}) t GROUP BY pid) l",
+    )
+    q["q_area_per_entity"] = (
+        _area_sums,
+        f"SELECT a.id AS a_id, sum((least(a.xh, b.xh) - greatest(a.xl, b.xl)) * (least(a.yh, b.yh) - greatest(a.yl, b.yl)))::BIGINT AS area FROM {duck('sq1')} a JOIN {duck('sq2')} b ON {_BOX.format(e=0)} GROUP BY 1",
+    )
+    q["q_densest_cells"] = (_densest, f"SELECT xl >> 12 AS cx, yl >> 12 AS cy, count(*) AS n FROM {duck('cluster')} GROUP BY 1, 2 ORDER BY n DESC, cx, cy LIMIT 20")
     q["q_cost_compare"] = (_compare, _compare_sql())
     q["q_pairs_per_entity"] = (lambda s, d: level_join(*_two(s, d)).groupBy("a_id").agg(F.count(F.lit(1)).alias("pairs")), f"SELECT a_id, count(*) AS pairs FROM {w1} p GROUP BY a_id")
     q["q_overlap_area_topk"] = (

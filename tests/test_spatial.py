@@ -90,7 +90,10 @@ def _all_methods(a, b):
     yield "descent 0", level_join(a, b, descent=0)
     yield "descent 4", level_join(a, b, descent=4)
     yield "pairs", level_join(a, b, strategy="level_pairs")
-    yield "sweep", level_join(a, b, strategy="sweep", target_rows=40, max_group=30)
+    yield "sweep", level_join(a, b, strategy="sweep", part_rows=40, max_group=30)
+    for curve in ("zorder", "hilbert", "gray"):
+        yield f"merge {curve}", level_join(a, b, strategy="merge", curve=curve, part_rows=40)
+    yield "sweep, crowded", level_join(a, b, strategy="sweep", part_rows=100, max_group=10)
     yield "broadcast", level_join(a, b, strategy="broadcast")
     yield "bitmap", level_join(a, b, bitmap_level=6, bitmap_level_both=5)
     for mapping, dedup, local in (("round_robin", "hash", "sql"), ("hash", "sort", "sweep"), ("block", "refpoint", "sql")):
@@ -134,6 +137,8 @@ def test_plans_have_no_nested_loop(spark):
     a, b = boxes(spark, random_boxes(50, 1)), boxes(spark, random_boxes(50, 2))
     plan = level_join(a, b)._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "Cartesian" not in plan
+    plan = level_join(a, b, strategy="ancestor")._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
     theta = brute_join(a, b)._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" in theta or "Cartesian" in theta
 
@@ -254,3 +259,59 @@ def test_every_query_has_sql_and_some_match(spark):
         at = [[c[0] for c in cur.description].index(k) for k in df.columns]
         want = sorted(tuple(r[i] for i in at) for r in cur.fetchall())
         assert sorted(tuple(r) for r in df.collect()) == want, name
+
+
+def test_merge_reads_every_row_once_and_holds_few(spark):
+    from gridloom.operators.merge_join import merge_join, merge_profile
+
+    a, b = (fixtures.load_boxes(spark, "/root/testdata/sf0.01", n) for n in ("sq1", "sq2"))
+    n = a.count() + b.count()
+    for curve in ("zorder", "hilbert", "gray"):
+        whole = merge_profile(a, b, curve=curve, part_rows=10 * n, block=512).collect()
+        assert len(whole) == 1 and whole[0]["rows"] == n and whole[0]["pairs"] == 37783
+        assert whole[0]["active_rows_peak"] < n / 4
+    cut = merge_profile(a, b, part_rows=2000, block=512).collect()
+    assert len(cut) >= 10 and sum(r["pairs"] for r in cut) == 37783
+    assert n <= sum(r["rows"] for r in cut) < 1.5 * n and max(r["active_rows_peak"] for r in cut) < n / 8
+    assert merge_join(a, b, part_rows=2000).count() == 37783
+
+
+def test_merge_cuts_crowded_cells(spark):
+    from gridloom.operators.merge_join import plan_parts, with_key
+
+    rng = random.Random(3)
+    near = [(i, 1000 + rng.randrange(600), 1000 + rng.randrange(600)) for i in range(4000)]
+    a = boxes(spark, [(i, x, y, x, y) for i, x, y in near])
+    b = boxes(spark, [(i, x, y, x + 2, y + 2) for i, x, y in near[:500]] + [(900000, 0, 0, (1 << 20) - 1, (1 << 20) - 1)])
+    parts = plan_parts(with_key(a, 20, "zorder"), with_key(b, 20, "zorder"), 20, "zorder", 300)
+    assert max(parts.rows_a) <= 600 and sum(parts.rows_a) == 4000
+    want = pairs(brute_join(a, b))
+    assert pairs(level_join(a, b, strategy="merge", part_rows=300)) == want == pairs(level_join(a, b, strategy="sweep", part_rows=300, max_group=100))
+
+
+def test_merge_plan_has_one_exchange_and_no_dedup(spark):
+    a, b = boxes(spark, random_boxes(50, 1)), boxes(spark, random_boxes(50, 2))
+    plan = level_join(a, b)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") <= 2 and "HashAggregate" not in plan and "NestedLoop" not in plan
+
+
+def test_static_bitmap_of_a_store(spark, tmp_path):
+    from gridloom.operators.describe import append_level_store, read_store_bitmap
+
+    rows, path = random_boxes(120, 50), str(tmp_path / "s")
+    write_level_store(describe(boxes(spark, rows[:60])), path, bitmap_level=6)
+    append_level_store(describe(boxes(spark, rows[60:])), path, bitmap_level=6)
+    cells = {tuple(r) for r in read_store_bitmap(spark, path, 6).select("cx", "cy").collect()}
+    assert cells == {tuple(r) for r in bitmap.occupancy(boxes(spark, rows), 6).select("cx", "cy").collect()}
+    assert read_level_store(spark, path).count() == 120
+
+
+def test_plan_of_tables_and_keys_that_come_along(spark):
+    a, b = boxes(spark, random_boxes(300, 60)), boxes(spark, random_boxes(300, 61))
+    best, totals = cost.plan_tables(a, b, memory=2, per_page=10)
+    assert best == min(totals, key=totals.get)
+    stored = [describe(x, curve="zorder") for x in (a, b)]
+    assert describe(stored[0], reuse_key=True) is stored[0]
+    assert pairs(level_join(*stored, strategy="merge")) == pairs(brute_join(a, b))
+    with pytest.raises(ValueError):
+        seeds.seed_centres(a, seeds.MOST_PARTITIONS + 1)
