@@ -21,10 +21,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 from gridloom.llm import bpe
 from gridloom.llm.common import batch, id_and_text
-
-KEPT_WORDS = 250_000
-#: Longer runs of one class (junk) skip the speculation: array steps over one word do not pay.
-LONG = 200
+from gridloom.llm.flat_hash import FlatHash
+
+KEPT_WORDS = 200_000
+#: Places whose longest match is looked for at once, and bytes of words that are learned at once.
+_PLACES = 1 << 18
+_LEARN = 1 << 20
+#: Of the words that failed, longer ones are merged one by one with a heap, the others all together.
+_HEAP = 200
 _ROWS = 512
 
 
@@ -32,6 +36,7 @@ class SpeculativeBPE:
     def __init__(self, model: bpe.ByteBPE):
         self.model = model
         self.tables = bpe.as_arrays(model)
+        self.pairs = FlatHash(self.tables["pair_keys"], self.tables["pair_new"])
         edges: dict[int, int] = {}
         token_at = [-1]
         for token, word in enumerate(model.token_bytes):
@@ -45,9 +50,8 @@ class SpeculativeBPE:
                     token_at.append(-1)
                 node = nxt
             token_at[node] = token
-        keys = np.array(list(edges), dtype=np.int64)
-        order = np.argsort(keys)
-        self.edge_keys, self.edge_to = keys[order], np.array(list(edges.values()), dtype=np.int64)[order]
+        self.edges = FlatHash(np.array(list(edges), dtype=np.int64), np.array(list(edges.values()), dtype=np.int64))
+        self.first = np.array([edges[b] for b in range(256)], dtype=np.int64)
         self.token_at = np.array(token_at, dtype=np.int64)
         self.length = np.array([len(t) for t in model.token_bytes], dtype=np.int64)
         self.vocab_id = np.array(model.vocab_id, dtype=np.int64)
@@ -56,46 +60,48 @@ class SpeculativeBPE:
         self.words: dict[str, list[int]] = {}
         self.stats = {"words": 0, "failed": 0}
 
-    def _step(self, node: np.ndarray, byte: np.ndarray) -> np.ndarray:
-        key = node << 8 | byte
-        at = np.minimum(np.searchsorted(self.edge_keys, key), len(self.edge_keys) - 1)
-        return np.where(self.edge_keys[at] == key, self.edge_to[at], -1)
-
     def propose(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Longest-match tokens of all words: (token, word) in order of place."""
-        owner, at = np.arange(len(starts)), starts.copy()
-        tokens, owners, places = [], [], []
-        while len(owner):
-            node, best, reach = np.zeros(len(owner), np.int64), np.full(len(owner), -1), at.copy()
-            live = np.arange(len(owner))
-            while len(live):
-                nxt = self._step(node[live], data[reach[live]].astype(np.int64))
-                live, nxt = live[nxt >= 0], nxt[nxt >= 0]
-                node[live] = nxt
-                reach[live] += 1
-                token = self.token_at[nxt]
-                best[live[token >= 0]] = token[token >= 0]
-                live = live[reach[live] < ends[owner[live]]]
-            tokens.append(best)
-            owners.append(owner)
-            places.append(at)
-            at = at + self.length[best]
-            more = at < ends[owner]
-            owner, at = owner[more], at[more]
-        order = np.argsort(np.concatenate(places), kind="stable")
-        return np.concatenate(tokens)[order], np.concatenate(owners)[order]
+        """Longest-match tokens of all words: (token, word) in order of place. The words fill ``data``.
+
+        The longest match is found at every place at once; a word's tokens are then those that follow
+        from its start, so words of any length go the same way.
+        """
+        best, reach = np.empty(len(data), np.int32), np.empty(len(data), np.int32)
+        stop = np.repeat(ends, ends - starts)
+        for lo in range(0, len(data), _PLACES):
+            hi = min(len(data), lo + _PLACES)
+            node = self.first[data[lo:hi]]
+            best[lo:hi], reach[lo:hi] = self.token_at[node], 1
+            live, depth = np.arange(lo, hi), 1
+            while True:
+                more = live + depth < stop[live]
+                live, node = live[more], node[more]
+                node = self.edges.get(node << 8 | data[live + depth])
+                live, node = live[node >= 0], node[node >= 0]
+                if not len(live):
+                    break
+                depth += 1
+                token = self.token_at[node]
+                whole = token >= 0
+                best[live[whole]], reach[live[whole]] = token[whole], depth
+        steps, place, count = reach.tolist(), [], []
+        for at, end in zip(starts.tolist(), ends.tolist(), strict=True):
+            before = len(place)
+            while at < end:
+                place.append(at)
+                at += steps[at]
+            count.append(len(place) - before)
+        return best[place].astype(np.int64), np.repeat(np.arange(len(starts)), count)
 
     def fitting(self, first: np.ndarray, second: np.ndarray) -> np.ndarray:
         """``ByteBPE.fits`` for all pairs at once; a pair leaves the arrays when it is decided."""
-        t = self.tables
-        left, right, keys = t["left"], t["right"], t["pair_keys"]
+        left, right = self.tables["left"], self.tables["right"]
         result = np.zeros(len(first), dtype=bool)
         open_ = np.arange(len(first))
         a, b, limit = first.copy(), second.copy(), np.full(len(first), 1 << 60)
         while len(open_):
-            key = a << 20 | b
-            at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
-            broken = (keys[at] == key) & (t["pair_new"][at] < limit)
+            new = self.pairs.get(a << 20 | b)
+            broken = (new >= 0) & (new < limit)
             # take the later merge apart, on the side of the border; a byte cannot be taken apart
             take_a = a > b
             inner_a, inner_b = right[a], left[b]
@@ -112,13 +118,11 @@ class SpeculativeBPE:
 
     def merge_all(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Exact merging of many words at once: in each round every word makes its earliest merge."""
-        keys, new_of = self.tables["pair_keys"], self.tables["pair_new"]
         none = np.int64(1 << 60)
 
         def rank(a, b, same):
-            key = a << 20 | b
-            at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
-            return np.where((keys[at] == key) & same, new_of[at], none)
+            new = self.pairs.get(a << 20 | b)
+            return np.where((new >= 0) & same, new, none)
 
         size = ends - starts
         owner = np.repeat(np.arange(len(starts)), size)
@@ -152,28 +156,40 @@ class SpeculativeBPE:
 
     def learn(self, words: list[str]) -> None:
         """Encode words not met before and keep them."""
+        held, size = [], 0
+        for w in words:
+            held.append(w)
+            size += len(w)
+            if size >= _LEARN:
+                self._learn(held)
+                held, size = [], 0
+        if held:
+            self._learn(held)
+
+    def _learn(self, words: list[str]) -> None:
         raw = [w.encode() for w in words]
         size = np.array([len(w) for w in raw], dtype=np.int64)
         data = np.frombuffer(b"".join(raw), dtype=np.uint8)
         ends = np.cumsum(size)
         starts = ends - size
-        short = np.flatnonzero(size <= LONG)
-        token, owner = self.propose(data, starts[short], ends[short])
+        token, owner = self.propose(data, starts, ends)
         inner = owner[1:] == owner[:-1]
         pair = np.unique(token[:-1][inner] << 20 | token[1:][inner], return_inverse=True)
         fits = np.ones(len(token), dtype=bool)
         if len(pair[0]):
             fits[1:][inner] = self.fitting(pair[0] >> 20, pair[0] & 0xFFFFF)[pair[1]]
-        failed = np.zeros(len(short), dtype=bool)
+        failed = np.zeros(len(words), dtype=bool)
         failed[owner[~fits]] = True
         self.stats["words"] += len(words)
         self.stats["failed"] += int(failed.sum())
         good = ~failed[owner]
-        self._keep(words, short, token[good], owner[good])
-        merged, its = self.merge_all(data, starts[short[failed]], ends[short[failed]])
-        self._keep(words, short[failed], merged, its)
+        self._keep(words, np.arange(len(words)), token[good], owner[good])
+        few = np.flatnonzero(failed & (size <= _HEAP))
+        cut = np.append(0, np.cumsum(size[few]))
+        merged, its = self.merge_all(np.frombuffer(b"".join([raw[k] for k in few.tolist()]), dtype=np.uint8), cut[:-1], cut[1:])
+        self._keep(words, few, merged, its)
         name = self.model.vocab_id
-        for k in np.flatnonzero(size > LONG).tolist():
+        for k in np.flatnonzero(failed & (size > _HEAP)).tolist():
             self.words[words[k]] = [name[t] for t in self.model.merge(raw[k])]
 
     def _keep(self, words: list[str], place: np.ndarray, token: np.ndarray, owner: np.ndarray) -> None:
@@ -228,6 +244,11 @@ class SpeculativeBPE:
             found = [kept[x] for x in p]
             yield ",".join([f[0] for f in found]), list(chain.from_iterable([f[1] for f in found]))
 
+    def forget(self) -> None:
+        """Lets the words go that were kept: a worker may have other work next."""
+        self.kept.clear()
+        self.words.clear()
+
     def decode(self, ids: list[int]) -> str:
         return b"".join(map(self.model.bytes_of_id.__getitem__, ids)).decode("utf-8", errors="replace")
 
@@ -241,6 +262,11 @@ def codec(spec: str) -> SpeculativeBPE:
     return _CODECS[spec]
 
 
+def _lists(arrays: list[pa.Array]) -> pa.ListArray:
+    ends = np.cumsum([0, *map(len, arrays)])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.concat_arrays(arrays))
+
+
 def encode_documents(docs: DataFrame, tokenizer_path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_tokens, ids and the text decoded from them, for every row."""
     return _run(docs, tokenizer_path, id_col, text_col, digests=False)
@@ -258,17 +284,21 @@ def _run(docs, tokenizer_path, id_col, text_col, digests: bool) -> DataFrame:
     def run(batches):
         gc.disable()  # the caches hold no cycles; walking them again and again costs a third of the time
         tool = codec(spec.value)
-        for b in batches:
-            for at in range(0, b.num_rows, _ROWS):
-                part = b.slice(at, _ROWS)
-                coded = tool.encode(part.column(1).to_pylist())
-                if digests:
-                    rows = [(len(ids), hashlib.sha256(s.encode()).hexdigest(), hashlib.sha256(tool.decode(ids).encode()).hexdigest()) for s, ids in coded]
-                    n, a, c = map(list, zip(*rows, strict=True))
-                    yield batch(schema, doc_id=part.column(0), n_tokens=n, ids_sha256=a, decoded_sha256=c)
-                else:
-                    rows = [(ids, tool.decode(ids)) for _, ids in coded]
-                    yield batch(schema, doc_id=part.column(0), n_tokens=[len(r[0]) for r in rows], ids=[r[0] for r in rows], decoded=[r[1] for r in rows])
+        try:
+            for b in batches:
+                for at in range(0, b.num_rows, _ROWS):
+                    part = b.slice(at, _ROWS)
+                    coded = tool.encode(part.column(1).to_pylist())
+                    if digests:
+                        rows = [(len(ids), hashlib.sha256(s.encode()).hexdigest(), hashlib.sha256(tool.decode(ids).encode()).hexdigest()) for s, ids in coded]
+                        n, a, c = map(list, zip(*rows, strict=True))
+                        yield batch(schema, doc_id=part.column(0), n_tokens=n, ids_sha256=a, decoded_sha256=c)
+                    else:
+                        rows = [(pa.array(ids, pa.int32()), tool.decode(ids)) for _, ids in coded]
+                        yield batch(schema, doc_id=part.column(0), n_tokens=[len(r[0]) for r in rows], ids=_lists([r[0] for r in rows]), decoded=[r[1] for r in rows])
+        finally:
+            tool.forget()
+            gc.enable()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, ddl)
 

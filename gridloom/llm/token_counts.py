@@ -1,41 +1,53 @@
-"""Token counts by a compiled finite-state transducer.
-
-The encoding of a word's prefix ends in the one sound token that fits the token before it, so the
-number of tokens of each longer prefix follows from finitely much: for every start from which a
-token may still grow, its place in the token trie, the token before that start and how many tokens
-fewer its prefix has. That is a state. Transitions read a byte and emit the change in the number of
-tokens (which may be negative: a longer token replaces several). States are determinised as they
-are first reached and kept in a table of bounded size.
-
-Long texts are cut into chunks. What a chunk does to any incoming state is a map of three parts:
-the characters before its first sure word border (they go on from the incoming state), the tokens
-counted between the first and the last sure border, and the characters after it (the outgoing
-state). These maps compose associatively; a parallel prefix scan gives the state before each chunk.
-
-Defined results: null and empty texts have 0 bytes and 0 tokens; repeated rows each get their row;
-the strings of special tokens count as one token, as the library does by default.
+"""Token counts by a compiled finite-state transducer over whole texts.
+
+The transducer reads characters. Its state has two parts: where the pre-tokenizer's pattern stands (in a
+run of letters, numbers, other signs or white space, after an apostrophe, ...) and where the open word
+stands. The encoding of a word's prefix ends in the one sound token that fits the token before it, so the
+number of tokens of each longer prefix follows from finitely much: for every start from which a token may
+still grow, its place in the token trie, the token before that start and how many tokens fewer its prefix
+has. Every transition is annotated with the change of the number of tokens that the text would have if it
+ended there; the change may be negative, as a longer token replaces several, and as a run of white space
+gives its last character away to the next word. States are determinised when they are first reached and
+kept in a table of bounded size; transitions lie in a hash table in arrays, so thousands of chunks take a
+step together.
+
+Every text is cut into chunks. What a chunk does is a map from states to (state, tokens). Its entries are
+made for the states that can arrive: first for the one that the characters before the chunk lead to, then
+for what the chunk before really sends, until nothing is missing (one round, but for texts whose words
+are longer than LOOK). The maps of neighbours compose, (f then g)(s) = g(f(s)) with both counts, and a
+parallel prefix scan composes all chunks of all texts of a block in log n rounds of array steps.
+
+Defined results: null and empty texts have 0 bytes and 0 tokens; repeated rows each get their row; the
+strings of special tokens count as one token, as the library does by default. Memory is bounded whatever
+a text's length: a long text goes through in blocks, and the state at a block's end is carried over.
 """
 
 from __future__ import annotations
 
 import gc
-import re
 
+import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 
 from gridloom.llm import bpe
 from gridloom.llm.common import batch, id_and_text
+from gridloom.llm.flat_hash import FlatHash
 
-CHUNK = 1 << 15
+#: Characters of a chunk, characters read before it for the first guess, characters of a block.
+CHUNK, LOOK, BLOCK = 128, 32, 1 << 18
 KEPT_STATES = 200_000
-KEPT_WORDS = 400_000
-#: A non-space character followed by white space always ends a word of the pattern.
-_SURE = re.compile(r"\S(?=\s)")
+#: Symbols from here on stand for special tokens: they end all words and count one.
+_SPECIAL = 0x110000
+_LETTER, _NUMBER, _SIGN, _WHITE = range(4)
+_CLASSES = ((regex.compile(r"\s"), _WHITE), (regex.compile(r"\p{L}"), _LETTER), (regex.compile(r"\p{N}"), _NUMBER))
+# fixed values: the contractions of the pre-tokenizer pattern, by the character after the apostrophe
+_SHORT, _LONG = frozenset("stmd"), {"r": "e", "v": "e", "l": "l"}
 
 
 class CountTransducer:
-    """Deterministic transducer over bytes; ``run`` gives the number of tokens of a word."""
+    """Deterministic transducer over characters, compiled lazily from a byte-level BPE file."""
 
     def __init__(self, model: bpe.ByteBPE):
         self.model = model
@@ -51,30 +63,37 @@ class CountTransducer:
                 node = self.child[node][b]
             if model.sound[token]:
                 self.token_at[node] = token
-        self.words: dict[str, int] = {}
-        self.pieces: dict[str, int] = {}
+        self.kind: dict[str, int] = {}
         self.fit: dict[tuple[int, int], bool] = {}
-        self._reset()
-
-    def _reset(self) -> None:
-        start = ((0, -1, 0),)
-        self.number = {start: 0}
-        self.items = [start]
-        self.moves: list[dict[int, tuple[int, int]]] = [{}]
+        self.reset()
+
+    def reset(self) -> None:
+        """Forgets all states; state 0 is the start."""
+        self.fit.clear()
+        self.open_ = ((0, -1, 0),)
+        self.moves: dict[tuple, tuple[tuple, int]] = {}
+        self.states: list[tuple] = [("start",)]
+        self.number: dict[tuple, int] = {("start",): 0}
+        self.edges = FlatHash()
+
+    def intern(self, state: tuple) -> int:
+        n = self.number.get(state)
+        if n is None:
+            n = self.number[state] = len(self.states)
+            self.states.append(state)
+        return n
+
+    # the open word: items (trie node of a growing token, token before its start, how many tokens fewer)
 
     def _fits(self, before: int, token: int) -> bool:
-        key = before, token
-        known = self.fit.get(key)
+        known = self.fit.get((before, token))
         if known is None:
-            if len(self.fit) > 4 * KEPT_STATES:
-                self.fit.clear()
-            known = self.fit[key] = self.model.fits(before, token)
+            known = self.fit[before, token] = self.model.fits(before, token)
         return known
 
-    def _determinise(self, state: int, byte: int) -> tuple[int, int]:
-        """(next state, emitted change in the count) for a transition not taken before."""
+    def _grow(self, items: tuple, byte: int) -> tuple[tuple, int]:
         grown, last, change = [], -1, 0
-        for node, before, fewer in self.items[state]:
+        for node, before, fewer in items:
             to = self.child[node].get(byte)
             if to is None:
                 continue
@@ -83,129 +102,236 @@ class CountTransducer:
                 last, change = token, fewer + 1
             if self.child[to]:
                 grown.append((to, before, fewer))
-        key = (*((to, before, fewer - change) for to, before, fewer in grown), (0, last, 0))
-        nxt = self.number.get(key)
-        if nxt is None:
-            nxt = self.number[key] = len(self.items)
-            self.items.append(key)
-            self.moves.append({})
-        self.moves[state][byte] = nxt, change
-        return nxt, change
-
-    def run(self, word: bytes) -> int:
-        if len(self.items) > KEPT_STATES:
-            self._reset()
-        state = total = 0
-        moves = self.moves
-        for b in word:
-            move = moves[state].get(b)
-            state, emitted = move if move is not None else self._determinise(state, b)
-            total += emitted
-        return total
+        return (*((to, before, fewer - change) for to, before, fewer in grown), (0, last, 0)), change
 
-    def count_span(self, text: str) -> int:
-        """Tokens of a span that begins and ends at sure borders or at the text's ends."""
-        pieces = bpe.space_pieces(text)
-        if pieces is None:
-            return self.count_words(bpe.WORD_PATTERN.findall(text))
-        first, kept = pieces[0], self.pieces
-        total = self.count_words(bpe.WORD_PATTERN.findall(first)) if first else 0
-        pieces[0] = pieces[-1] if len(pieces) > 1 else ""
-        pieces.pop()
-        try:
-            return total + sum(map(kept.__getitem__, pieces))
-        except KeyError:
-            if len(kept) > KEPT_WORDS:
-                kept.clear()
-            for x in pieces:
-                if x not in kept:
-                    kept[x] = self.count_words([" " + x] if x.isalpha() else bpe.WORD_PATTERN.findall(" " + x))
-            return total + sum(map(kept.__getitem__, pieces))
-
-    def count_words(self, words: list[str]) -> int:
-        kept = self.words
-        try:
-            return sum(map(kept.__getitem__, words))
-        except KeyError:
-            if len(kept) > KEPT_WORDS:
-                kept.clear()
-            for w in words:
-                if w not in kept:
-                    kept[w] = self.run(w.encode())
-            return sum(map(kept.__getitem__, words))
-
-
-class ChunkMap:
-    """What a chunk does to an incoming state; see the module's text."""
-
-    __slots__ = ("head", "count", "tail")
-
-    def __init__(self, head: str, count: int | None, tail: str):
-        self.head, self.count, self.tail = head, count, tail
-
-    @classmethod
-    def of(cls, chunk: str, counter: CountTransducer) -> ChunkMap:
-        first = _SURE.search(chunk)
-        if first is None:
-            return cls(chunk, None, "")
-        at = first.end()
-        back = len(chunk)
-        while True:  # the last sure border, looked for from the end
-            back = max(at, back - 256)
-            found = [m.end() for m in _SURE.finditer(chunk, back - 1)]
-            if found or back == at:
-                last = found[-1] if found else at
-                break
-        return cls(chunk[:at], counter.count_span(chunk[at:last]), chunk[last:])
-
-    def then(self, other: ChunkMap, counter: CountTransducer) -> ChunkMap:
-        if self.count is None and other.count is None:
-            return ChunkMap(self.head + other.head, None, "")
-        if self.count is None:
-            return self._resolve(self.head + other.head, other.count, other.tail, counter, head=True)
-        if other.count is None:
-            return self._resolve(self.tail + other.head, self.count, "", counter, head=False, keep=self.head)
-        joint = counter.count_span(self.tail + other.head)
-        return ChunkMap(self.head, self.count + joint + other.count, other.tail)
-
-    @staticmethod
-    def _resolve(text: str, count: int, tail: str, counter: CountTransducer, head: bool, keep: str = "") -> ChunkMap:
-        """A chunk without a sure border may get one where it meets its neighbour."""
-        if head:
-            return ChunkMap(text, count, tail)
-        found = None
-        for m in _SURE.finditer(text):
-            found = m.end()
-        if found is None:
-            return ChunkMap(keep, count, text)
-        return ChunkMap(keep, count + counter.count_span(text[:found]), text[found:])
-
-    def finish(self, counter: CountTransducer) -> int:
-        """The whole text's count, from the start state to the end of the text."""
-        if self.count is None:
-            return counter.count_span(self.head)
-        return self.count + counter.count_span(self.head) + counter.count_span(self.tail)
-
-
-def prefix_scan(maps: list[ChunkMap], counter: CountTransducer) -> ChunkMap:
-    """Up-sweep of a parallel prefix scan: neighbours meet pairwise, in log n rounds."""
-    while len(maps) > 1:
-        joined = [a.then(b, counter) for a, b in zip(maps[::2], maps[1::2], strict=False)]
-        maps = joined + maps[len(joined) * 2 :]
-    return maps[0]
-
-
-def count_text(text: str, counter: CountTransducer, chunk: int = CHUNK) -> int:
-    total = 0
-    for part, special in counter.model.split_special(text):
-        if special is not None:
-            total += 1
-        elif len(part) <= chunk:
-            total += counter.count_span(part)
+    def word(self, items: tuple, char: str) -> tuple[tuple, int]:
+        """(items, change of the word's tokens) after another character."""
+        known = self.moves.get((items, char))
+        if known is None:
+            total, now = 0, items
+            for b in char.encode("utf-8", "surrogatepass"):
+                now, change = self._grow(now, b)
+                total += change
+            known = now, total
+            if items is self.open_ or len(items) < 2:  # the beginnings of words come again and again
+                self.moves[items, char] = known
+        return known
+
+    # the pattern around the word
+
+    def _class(self, char: str) -> int:
+        kind = self.kind.get(char)
+        if kind is None:
+            kind = self.kind[char] = next((k for p, k in _CLASSES if p.match(char)), _SIGN)
+        return kind
+
+    def _begin(self, char: str) -> tuple[tuple, int]:
+        """A new piece of the pattern begins with this character."""
+        kind = self._class(char)
+        items, n = self.word(self.open_, char)
+        if kind == _WHITE:
+            return ("white", self.open_, char), n
+        return ("quote" if char == "'" else kind, items), n
+
+    def move(self, state: tuple, char: str) -> tuple[tuple, int]:
+        """(state, change of the text's tokens) after a character."""
+        where = state[0]
+        if where == "start":
+            return self._begin(char)
+        if where == "white":
+            run, last = state[1:]
+            with_last, given = self.word(run, last)
+            if self._class(char) == _WHITE:
+                return ("white", with_last, char), self.word(with_last, char)[1]
+            if last != " ":  # the run ends before its last character, which is a piece of its own
+                begun, n = self._begin(char)
+                return begun, n + self.word(self.open_, last)[1] - given
+            spaced, one = self.word(self.open_, " ")
+            items, n = self.word(spaced, char)
+            return (self._class(char), items), one + n - given
+        if where == "quote":
+            items, n = self.word(state[1], char)
+            if char in _SHORT:
+                return ("start",), n
+            if char in _LONG:
+                alone, one = self.word(self.open_, char)
+                return ("quoted", char, items, alone, n - one), one
+            return ((_SIGN, items), n) if self._class(char) == _SIGN else self._begin(char)
+        if where == "quoted":
+            first, whole, alone, more = state[1:]
+            if char == _LONG[first]:
+                return ("start",), more + self.word(whole, char)[1]
+            if self._class(char) == _LETTER:
+                items, n = self.word(alone, char)
+                return (_LETTER, items), n
+            return self._begin(char)
+        if self._class(char) == where:
+            items, n = self.word(state[1], char)
+            return (where, items), n
+        return self._begin(char)
+
+    def step(self, state: np.ndarray, symbol: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(states, changes) of many transitions; those not taken before are determinised."""
+        key = state << 21 | symbol
+        found = self.edges.get(key)
+        new = np.flatnonzero(found < 0)
+        if len(new):
+            keys = np.unique(key[new])
+            values = np.array([self._compile(int(k) >> 21, int(k) & 0x1FFFFF) for k in keys.tolist()], np.int64)
+            self.edges.add(keys, values)
+            found[new] = values[np.searchsorted(keys, key[new])]
+        return found >> 16, (found & 0xFFFF) - (1 << 15)
+
+    def _compile(self, state: int, symbol: int) -> int:
+        if symbol >= _SPECIAL:
+            nxt, change = ("start",), 1
         else:
-            maps = [ChunkMap.of(part[i : i + chunk], counter) for i in range(0, len(part), chunk)]
-            total += prefix_scan(maps, counter).finish(counter)
-    return total
+            nxt, change = self.move(self.states[state], chr(symbol))
+        if not -(1 << 15) <= change < 1 << 15:
+            raise OverflowError("a transition changes the count by more than 16 bits hold")
+        return self.intern(nxt) << 16 | change + (1 << 15)
+
+    def run(self, text: str) -> int:
+        """Tokens of a text, one character after the other: the plain reading, for reference."""
+        state, total = ("start",), 0
+        for char in text:
+            state, change = self.move(state, char)
+            total += change
+        return total
+
+
+class StateMaps:
+    """Maps of chunks as rows (chunk, state in) -> (state out, tokens), sorted."""
+
+    def __init__(self, chunk: np.ndarray, before: np.ndarray, after: np.ndarray, tokens: np.ndarray):
+        order = np.lexsort((before, chunk))
+        self.chunk, self.before, self.after, self.tokens = (x[order] for x in (chunk, before, after, tokens))
+        self.key = self.chunk << 32 | self.before
+
+    def find(self, chunk: np.ndarray, state: np.ndarray) -> np.ndarray:
+        """Rows of the entries, -1 where a map has none."""
+        key = chunk << 32 | state
+        at = np.minimum(np.searchsorted(self.key, key), max(len(self.key) - 1, 0))
+        return np.where(self.key[at] == key, at, -1) if len(self.key) else np.full(len(key), -1)
+
+    def joined(self, other: StateMaps) -> StateMaps:
+        return StateMaps(*(np.concatenate([getattr(self, k), getattr(other, k)]) for k in ("chunk", "before", "after", "tokens")))
+
+    def scan(self, text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(state, tokens) after each chunk when its text begins with its first chunk's first entry.
+
+        ``text``: the text of each chunk, in order. In round k every chunk's map takes in those of the
+        2^k chunks before it, within its text: an inclusive prefix scan of compositions.
+        """
+        n = len(text)
+        first = np.flatnonzero(np.append(True, text[1:] != text[:-1]))
+        reach = np.arange(n)  # first chunk that a chunk's map has taken in
+        begin = np.repeat(first, np.diff(np.append(first, n)))
+        now = self
+        while (reach > begin).any():
+            left = reach - 1
+            grow = np.flatnonzero(reach > begin)
+            # entries of the map to the left, continued by this chunk's map
+            lo, hi = np.searchsorted(now.chunk, left[grow]), np.searchsorted(now.chunk, left[grow], side="right")
+            size = hi - lo
+            row = np.repeat(lo - np.append(0, np.cumsum(size)[:-1]), size) + np.arange(size.sum())
+            here = np.repeat(grow, size)
+            there = now.find(here, now.after[row])
+            stay = np.ones(n, bool)
+            stay[grow] = False
+            keep = stay[now.chunk]
+            now = StateMaps(
+                np.concatenate([now.chunk[keep], here]), np.concatenate([now.before[keep], now.before[row]]),
+                np.concatenate([now.after[keep], now.after[there]]), np.concatenate([now.tokens[keep], now.tokens[row] + now.tokens[there]]),
+            )
+            reach = reach.copy()
+            reach[grow] = reach[left[grow]]
+        at = np.searchsorted(now.chunk, np.arange(n))
+        return now.after[at], now.tokens[at]
+
+
+def _run_lanes(counter: CountTransducer, symbols: np.ndarray, start: np.ndarray, end: np.ndarray, state: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(states, tokens) after symbols[start:end] of every lane, all lanes in step."""
+    state, total = state.copy(), np.zeros(len(start), np.int64)
+    order = np.argsort(start - end, kind="stable")  # longest first: those still running are a prefix
+    length = (end - start)[order]
+    s, t, at = state[order], total[order], start[order]
+    running = len(order)
+    for k in range(int(length[0]) if len(length) else 0):
+        running = int(np.searchsorted(-length[:running], -k, side="left"))
+        s[:running], change = counter.step(s[:running], symbols[at[:running] + k])
+        t[:running] += change
+    state[order], total[order] = s, t
+    return state, total
+
+
+def chunk_maps(counter: CountTransducer, symbols: np.ndarray, start: np.ndarray, end: np.ndarray, text: np.ndarray, known: np.ndarray, look: int = LOOK) -> StateMaps:
+    """Maps of the chunks with entries for all states that arrive; ``known``: the state before a text's first chunk, -1 for others."""
+    n = len(start)
+    first = known >= 0
+    begin = np.repeat(start[first], np.diff(np.append(np.flatnonzero(first), n)))
+    guess = np.where(first, known, 0)
+    rest = np.flatnonzero(~first)
+    guess[rest] = _run_lanes(counter, symbols, np.maximum(start[rest] - look, begin[rest]), start[rest], np.zeros(len(rest), np.int64))[0]
+    after, tokens = _run_lanes(counter, symbols, start, end, guess)
+    maps = StateMaps(np.arange(n), guess, after, tokens)
+    while True:
+        nxt = maps.chunk + 1
+        inner = np.flatnonzero((nxt < n) & ~first[np.minimum(nxt, n - 1)])
+        lacks = inner[maps.find(nxt[inner], maps.after[inner]) < 0]
+        if not len(lacks):
+            return maps
+        wanted = np.unique(nxt[lacks] << 32 | maps.after[lacks])
+        chunk, state = wanted >> 32, wanted & 0xFFFFFFFF
+        maps = maps.joined(StateMaps(chunk, state, *_run_lanes(counter, symbols, start[chunk], end[chunk], state)))
+
+
+def _symbols(text: str, model: bpe.ByteBPE) -> np.ndarray:
+    parts = [np.array([_SPECIAL], np.int64) if special is not None else np.frombuffer(part.encode("utf-32-le", "surrogatepass"), np.uint32) for part, special in model.split_special(text)]
+    return np.concatenate(parts).astype(np.int64) if parts else np.zeros(0, np.int64)
+
+
+def count_texts(texts: list[str], counter: CountTransducer, chunk: int = CHUNK, look: int = LOOK, block: int = BLOCK) -> list[int]:
+    """Tokens of each text; blocks of at most ``block`` characters go through together."""
+    totals = [0] * len(texts)
+    held: list[tuple[int, np.ndarray, int]] = []  # (text, symbols, state before them)
+    size = 0
+
+    def flush() -> int:
+        nonlocal size
+        number = np.array([k for k, _, _ in held], np.int64)
+        length = np.array([len(s) for _, s, _ in held], np.int64)
+        ends = np.cumsum(length)
+        pieces = -(-length // chunk)
+        text = np.repeat(np.arange(len(held)), pieces)
+        inside = np.arange(len(text)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+        start = (ends - length)[text] + inside * chunk
+        end = np.minimum(start + chunk, ends[text])
+        known = np.where(inside == 0, np.array([s for _, _, s in held], np.int64)[text], -1)
+        maps = chunk_maps(counter, np.concatenate([s for _, s, _ in held]), start, end, text, known, look)
+        after, tokens = maps.scan(text)
+        for k, n in zip(number.tolist(), tokens[np.cumsum(pieces) - 1].tolist(), strict=True):
+            totals[k] += n
+        held.clear()
+        size = 0
+        state = counter.states[int(after[-1])]
+        if len(counter.states) > KEPT_STATES:
+            counter.reset()
+        return counter.intern(state)
+
+    for k, text in enumerate(texts):
+        symbols, before = _symbols(text, counter.model), 0
+        for lo in range(0, len(symbols), block):
+            part = symbols[lo : lo + block]
+            if held and size + len(part) > block:
+                flush()
+            held.append((k, part, before))
+            size += len(part)
+            if lo + block < len(symbols):
+                before = flush()  # a text that goes on takes its state along
+    if held:
+        flush()
+    return totals
 
 
 _COUNTERS: dict[str, CountTransducer] = {}
@@ -223,12 +349,17 @@ def token_counts(docs: DataFrame, tokenizer_path: str | None = None, limit: int
     schema = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_tokens", pa.int64()), ("over_limit", pa.bool_())])
 
     def run(batches):
-        gc.disable()  # the caches hold no cycles
+        gc.disable()  # the tables hold no cycles
         counter = _counter(spec.value)
-        for b in batches:
-            texts = [t.as_py() for t in b.column(1)]
-            counts = [count_text(t, counter) for t in texts]
-            yield batch(schema, doc_id=b.column(0), n_bytes=[len(t.encode()) for t in texts], n_tokens=counts, over_limit=[n > limit for n in counts])
+        try:
+            for b in batches:
+                for at in range(0, b.num_rows, 512):
+                    part = b.slice(at, 512)
+                    texts = part.column(1).to_pylist()
+                    counts = count_texts(texts, counter)
+                    yield batch(schema, doc_id=part.column(0), n_bytes=[len(t.encode()) for t in texts], n_tokens=counts, over_limit=[n > limit for n in counts])
+        finally:
+            gc.enable()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
 

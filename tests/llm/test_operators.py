@@ -5,6 +5,7 @@ import re
 import zlib
 from collections import Counter, defaultdict
 
+import numpy as np
 import pyarrow as pa
 import pytest
 
@@ -92,20 +93,81 @@ def test_tokens_match_the_library(docs, none, rows):
     assert token_counts.token_counts(none).count() == 0 and bpe_codec.coded_digests(none).count() == 0
 
 
-def test_chunk_maps_compose(rows):
+def _odd_texts(n, seed):
+    rng = random.Random(seed)
+    parts = ["'", "'s", "'re", "'ll", "'v", "'ve", " ", "  ", "\n", "\t", "\r\n", "\u00a0", "\u3000", "a", "the", "don", "t", "12", "3.", "!?", "\u00e9", "\u65e5\u672c", "\U0001f600", "<|endoftext|>", "<|end", "\u200b", "\x85", "\x1c", "_", "the "]
+    return ["".join(rng.choice(parts) for _ in range(rng.randrange(60))) for _ in range(n)]
+
+
+def _library():
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(bpe.default_tokenizer_path())
+
+
+def test_state_maps_compose_at_any_cut(rows):
+    tool, counter = _library(), token_counts.CountTransducer(bpe.load(bpe.read_spec()))
+    texts = [t or "" for _, t in rows] + _odd_texts(600, 5)
+    want = [len(tool.encode(t, add_special_tokens=False).ids) for t in texts]
+    for chunk, look, block in ((1, 0, 40), (3, 2, 100), (7, 1, 1000), (token_counts.CHUNK, token_counts.LOOK, token_counts.BLOCK)):
+        assert token_counts.count_texts(texts, counter, chunk, look, block) == want
+    plain = [t for t in texts if "<|endoftext|>" not in t]
+    assert [counter.run(t) for t in plain] == token_counts.count_texts(plain, counter)
+
+
+def test_long_texts_without_white_space():
+    rng = random.Random(9)
+    tool, counter = _library(), token_counts.CountTransducer(bpe.load(bpe.read_spec()))
+    coder = bpe_codec.SpeculativeBPE(counter.model)
+    letters = "".join(rng.choice("abcdefgh") for _ in range(300_000))
+    texts = [letters, "a" * 100_000, "the" * 50_000, "\u65e5\u672c" * 20_000, "ab 12 " * 400_000, " " * 50_000, "!" * 50_000]
+    want = [tool.encode(t, add_special_tokens=False).ids for t in texts]
+    assert token_counts.count_texts(texts, counter) == [len(w) for w in want]
+    assert [ids for _, ids in coder.encode(texts)] == want
+    assert len(counter.states) <= token_counts.KEPT_STATES + 2 * token_counts.BLOCK
+
+
+def test_prefix_scan_gives_the_state_after_every_chunk():
     counter = token_counts.CountTransducer(bpe.load(bpe.read_spec()))
-    for _, text in rows:
-        whole = token_counts.count_text(text or "", counter)
-        assert all(token_counts.count_text(text or "", counter, chunk) == whole for chunk in (1, 7, 64, 1000))
+    text = "the quick brown fox's 12 jumps\n\n over it'll be " * 5
+    symbols = np.frombuffer(text.encode("utf-32-le"), np.uint32).astype(np.int64)
+    start = np.arange(0, len(symbols), 9)
+    end = np.minimum(start + 9, len(symbols))
+    maps = token_counts.chunk_maps(counter, symbols, start, end, np.zeros(len(start), np.int64), np.where(start == 0, 0, -1), look=2)
+    after, tokens = maps.scan(np.zeros(len(start), np.int64))
+    assert tokens.tolist() == [counter.run(text[: int(e)]) for e in end]
+    state = ("start",)
+    seen = {}
+    for k, char in enumerate(text, 1):
+        state, _ = counter.move(state, char)
+        seen[k] = state
+    assert [counter.states[int(s)] for s in after] == [seen[int(e)] for e in end]
 
 
 def test_speculation_equals_exact_merging(rows):
     model = bpe.load(bpe.read_spec())
     tool = bpe_codec.SpeculativeBPE(model)
-    words = [w for _, t in rows for w in bpe.WORD_PATTERN.findall(t or "")]
+    rng = random.Random(4)
+    junk = ["".join(rng.choice("aeiourstln") for _ in range(n)) for n in (150, 250, 1000, 5000)]
+    words = [w for _, t in rows for w in bpe.WORD_PATTERN.findall(t or "")] + junk
     tool.learn(sorted(set(words)))
     assert all(tool.words[w] == [model.vocab_id[t] for t in model.merge(w.encode())] for w in set(words))
-    assert 0 < tool.stats["failed"] < tool.stats["words"]
+    assert 0 < tool.stats["failed"] < tool.stats["words"] == len(set(words))
+    library = _library()
+    odd = _odd_texts(300, 6)
+    assert [ids for _, ids in tool.encode(odd)] == [library.encode(t, add_special_tokens=False).ids for t in odd]
+
+
+def test_flat_hash_against_a_dictionary():
+    from gridloom.llm.flat_hash import FlatHash
+
+    rng = np.random.default_rng(1)
+    keys = np.unique(rng.integers(0, 1 << 62, 5000))
+    rng.shuffle(keys)
+    table = FlatHash(keys[:100], np.arange(100))
+    for lo in range(100, len(keys), 700):
+        table.add(keys[lo : lo + 700], np.arange(lo, min(lo + 700, len(keys))))
+    assert (table.get(keys) == np.arange(len(keys))).all() and (table.get(keys + 1)[~np.isin(keys + 1, keys)] == -1).all()
 
 
 def test_language_model_against_plain_counts(spark, docs, none):
