@@ -20,10 +20,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from gridloom.llm import bpe
-from gridloom.llm.common import batch, id_and_text
+from gridloom.llm.common import batch, id_and_text, release_memory
 from gridloom.llm.flat_hash import FlatHash
 
-KEPT_WORDS = 200_000
+KEPT_WORDS = 100_000
 #: Places whose longest match is looked for at once, and bytes of words that are learned at once.
 _PLACES = 1 << 18
 _LEARN = 1 << 20
@@ -299,6 +299,7 @@ def _run(docs, tokenizer_path, id_col, text_col, digests: bool) -> DataFrame:
         finally:
             tool.forget()
             gc.enable()
+            release_memory()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, ddl)
 

@@ -6,6 +6,7 @@ import os
 import tempfile
 import uuid
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
@@ -56,16 +57,21 @@ def id_and_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     )
 
 
+#: Fetched copies that a worker process keeps mapped, in bytes.
+KEPT_COPIES = 256 << 20
+_COPIES: dict[tuple[str, str], np.ndarray] = {}
+
+
 class SharedFiles:
     """Raw files in a shared folder, written whole by tasks and memory-mapped by workers.
 
-    Local (or mounted) folders are mapped in place; other stores are fetched once per worker
-    process into its own temporary folder and mapped from there.
+    Local (or mounted) folders are mapped in place. From other stores a file is fetched once per worker
+    process; the copy is unlinked as soon as it is mapped, and the least recently fetched ones are let
+    go beyond KEPT_COPIES bytes, so nothing stays behind on a machine.
     """
 
     def __init__(self, uri: str):
         self.uri = uri
-        self._cache: dict[str, str] = {}
 
     def _fs(self):
         from pyarrow import fs
@@ -94,18 +100,38 @@ class SharedFiles:
             out.write(data)
         store.move(part, f"{base}/{name}")
 
-    def path(self, name: str) -> str:
+    def map(self, name: str) -> np.ndarray:
+        """The bytes of a file; FileNotFoundError if no task has written it. An empty file is an empty array."""
         local = self._local()
         if local is not None:
-            return f"{local}/{name}"
-        if name not in self._cache:
+            return _mapped(f"{local}/{name}")
+        key = self.uri, name
+        if key not in _COPIES:
             store, base = self._fs()
-            folder = tempfile.mkdtemp(prefix="gridloom-map-")
-            with store.open_input_stream(f"{base}/{name}") as src, open(f"{folder}/{name}", "wb") as out:
-                while block := src.read(1 << 24):
-                    out.write(block)
-            self._cache[name] = f"{folder}/{name}"
-        return self._cache[name]
+            with tempfile.TemporaryDirectory(prefix="gridloom-map-") as folder:
+                with store.open_input_stream(f"{base}/{name}") as src, open(f"{folder}/copy", "wb") as out:
+                    while block := src.read(1 << 24):
+                        out.write(block)
+                copy = _mapped(f"{folder}/copy")
+            while _COPIES and len(copy) + sum(map(len, _COPIES.values())) > KEPT_COPIES:
+                _COPIES.pop(next(iter(_COPIES)))
+            _COPIES[key] = copy
+        return _COPIES[key]
+
+
+def _mapped(path: str) -> np.ndarray:
+    return np.memmap(path, dtype=np.uint8, mode="r") if os.path.getsize(path) else np.zeros(0, np.uint8)
+
+
+def release_memory() -> None:
+    """Hands freed memory back to the system at the end of a task: the worker lives on beside the executor."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
 
 
 def batch(schema: pa.Schema, **columns) -> pa.RecordBatch:

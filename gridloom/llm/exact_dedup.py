@@ -86,8 +86,7 @@ def _pack(**arrays: np.ndarray) -> bytes:
     return out.getvalue()
 
 
-def _unpack(path: str) -> dict[str, np.ndarray]:
-    raw = np.memmap(path, dtype=np.uint8, mode="r")
+def _unpack(raw: np.ndarray) -> dict[str, np.ndarray]:
     size = int(raw[:8].view(np.int64)[0])
     out, at = {}, 8 + size
     for line in raw[8 : 8 + size].tobytes().decode().split("\n"):
@@ -183,7 +182,7 @@ class ShardReader:
     def _shard(self, s: int):
         if s not in self.maps:
             try:
-                self.maps[s] = _unpack(self.files.path(f"shard-{s}"))
+                self.maps[s] = _unpack(self.files.map(f"shard-{s}"))
             except FileNotFoundError:
                 self.maps[s] = None
         return self.maps[s]

@@ -121,10 +121,10 @@ class HashReader:
     def _range(self, r: int):
         if r not in self.maps:
             try:
-                raw = np.memmap(self.files.path(f"range-{r}"), dtype=np.uint8, mode="r")
+                raw = self.files.map(f"range-{r}")
                 n = len(raw) // 12
                 self.maps[r] = raw[: 8 * n].view(U), raw[8 * n :].view(np.uint32)
-            except (FileNotFoundError, ValueError):  # no file, or an empty one
+            except FileNotFoundError:
                 self.maps[r] = np.zeros(0, U), np.zeros(0, np.uint32)
         return self.maps[r]
 

@@ -253,7 +253,7 @@ class Reader:
 
     def _map(self, name: str):
         try:
-            return np.memmap(self.files.path(name), dtype=np.uint8, mode="r")
+            return self.files.map(name)
         except FileNotFoundError:
             return None
 

@@ -35,6 +35,8 @@ LEAST_DOCS = 5
 #: Bytes of a word's beginning that form a feature of their own.
 PREFIX = 4
 KEEP_TAIL = 0.5
+#: Text of the rows that are turned into features at once.
+BLOCK_BYTES = 1 << 20
 
 _UPPER, _LETTER, _DIGIT, _MARK = (np.zeros(256, bool) for _ in range(4))
 _UPPER[65:91] = True
@@ -55,7 +57,7 @@ def _shape_slots(measures: np.ndarray) -> np.ndarray:
 def features(column: pa.Array):
     """For blocks of rows: (first row, slots, slots per row), distinct within a row."""
     data, offsets = text_buffers(column)
-    for (row, words, sizes), (_, starts, _) in zip(column_words(column), column_words(column, prefix=PREFIX), strict=True):
+    for row, words, sizes, starts in column_words(column, BLOCK_BYTES, PREFIX):
         n = len(sizes)
         lo, hi = int(offsets[row]), int(offsets[row + n])
         raw, cut = data[lo:hi], offsets[row : row + n + 1] - lo
@@ -182,22 +184,23 @@ def grade_documents(docs: DataFrame, model: OrdinalModel, keep_tail: float = KEE
     return id_and_text(docs).mapInArrow(run, "doc_id long, expected_grade double, p_at_least_1 double, p_at_least_2 double, keep boolean")
 
 
-def select_documents(docs: DataFrame, model: OrdinalModel, keep_tail: float = KEEP_TAIL) -> DataFrame:
-    """The rows of ``docs`` whose text is graded good enough, all columns kept; rows stay where they are."""
+def select_documents(docs: DataFrame, model: OrdinalModel, keep_tail: float = KEEP_TAIL, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` whose text is graded good enough, all columns kept; rows stay where they are.
+
+    Only the text goes to the workers.
+    """
     sent = docs.sparkSession.sparkContext.broadcast((model.weights, model.thresholds))
-    at = docs.columns.index("text")
 
-    def run(batches):
-        own = OrdinalModel(*sent.value)
-        for b in batches:
-            keep = np.zeros(b.num_rows, bool)
-            for row, slots, sizes in features(b.column(at)):
-                owner = np.repeat(np.arange(len(sizes)), sizes)
-                tails = own.tails(np.bincount(owner, own.weights[slots].astype(np.float64), minlength=len(sizes)))
-                keep[row : row + len(sizes)] = tails[:, 1] >= keep_tail
-            yield b.filter(pa.array(keep))
+    @F.arrow_udf("boolean")
+    def keep(text: pa.Array) -> pa.Array:
+        own, out = OrdinalModel(*sent.value), np.zeros(len(text), bool)
+        for row, slots, sizes in features(text):
+            owner = np.repeat(np.arange(len(sizes)), sizes)
+            tails = own.tails(np.bincount(owner, own.weights[slots].astype(np.float64), minlength=len(sizes)))
+            out[row : row + len(sizes)] = tails[:, 1] >= keep_tail
+        return pa.array(out)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.where(keep(F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ _SPACE[[0x20, *range(0x09, 0x0E)]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _BASE = U(0x9E6C63D0676A9A99)
-_SLICE = 1 << 21
+_SLICE = 1 << 18
 _POWERS = np.ones(1, dtype=U)
 
 
@@ -74,12 +74,12 @@ def _slices(data: np.ndarray, offsets: np.ndarray):
         at = end
 
 
-def hash_words(data: np.ndarray, offsets: np.ndarray, prefix: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+def hash_words(data: np.ndarray, offsets: np.ndarray, prefix: int | None = None) -> tuple[np.ndarray, ...]:
     """(hash of every word of every text, number of words of each text).
 
-    With ``prefix``, only the first bytes of a word are hashed.
+    With ``prefix``, also a hash of each word's first bytes, in one pass.
     """
-    hashes, starts = [], []
+    hashes, heads, starts = [], [], []
     for lo, hi in _slices(data, offsets):
         raw = data[lo:hi]
         word = ~_SPACE[raw]
@@ -94,18 +94,19 @@ def hash_words(data: np.ndarray, offsets: np.ndarray, prefix: int | None = None)
         at = np.cumsum(word, dtype=np.int64)[begin] - 1
         inside = np.arange(len(kept), dtype=np.int64) - np.repeat(at, np.diff(np.append(at, len(kept))))
         value = (kept.astype(U) + U(1)) * _powers(int(inside.max()) + 1)[inside]
+        hashes.append(mix(np.add.reduceat(value, at)))
         if prefix is not None:
             value[inside >= prefix] = U(0)
-        hashes.append(mix(np.add.reduceat(value, at)))
+            heads.append(mix(np.add.reduceat(value, at)))
         starts.append(begin + lo)
-    if not hashes:
-        return np.zeros(0, U), np.zeros(len(offsets) - 1, np.int64)
-    begin = np.concatenate(starts)
-    return np.concatenate(hashes), np.diff(np.searchsorted(begin, offsets))
+    none = np.zeros(0, U)
+    begin = np.concatenate(starts) if starts else np.zeros(0, np.int64)
+    found = (np.concatenate(hashes) if hashes else none, np.diff(np.searchsorted(begin, offsets)))
+    return found if prefix is None else (*found, np.concatenate(heads) if heads else none)
 
 
 def column_words(column: pa.Array, step_bytes: int = 1 << 22, prefix: int | None = None):
-    """For blocks of rows of a text column: (first row, hashes, words per row)."""
+    """For blocks of rows of a text column: (first row, hashes, words per row), and hashes of beginnings with ``prefix``."""
     data, offsets = text_buffers(column)
     row, n = 0, len(offsets) - 1
     while row < n:

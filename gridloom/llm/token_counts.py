@@ -32,7 +32,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 
 from gridloom.llm import bpe
-from gridloom.llm.common import batch, id_and_text
+from gridloom.llm.common import batch, id_and_text, release_memory
 from gridloom.llm.flat_hash import FlatHash
 
 #: Characters of a chunk, characters read before it for the first guess, characters of a block.
@@ -360,6 +360,7 @@ def token_counts(docs: DataFrame, tokenizer_path: str | None = None, limit: int
                     yield batch(schema, doc_id=part.column(0), n_bytes=[len(t.encode()) for t in texts], n_tokens=counts, over_limit=[n > limit for n in counts])
         finally:
             gc.enable()
+            release_memory()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
 
