@@ -123,6 +123,14 @@ def _mapped(path: str) -> np.ndarray:
     return np.memmap(path, dtype=np.uint8, mode="r") if os.path.getsize(path) else np.zeros(0, np.uint8)
 
 
+def without(docs: DataFrame, id_col: str, gone: DataFrame) -> DataFrame:
+    """``docs`` less the rows whose id is in the one column of ``gone``; any other names may clash."""
+    name = "gone"
+    while name in docs.columns:
+        name += "_"
+    return docs.join(gone.toDF(name), F.col(f"`{id_col}`").eqNullSafe(F.col(name)), "left_anti")
+
+
 def release_memory() -> None:
     """Hands freed memory back to the system at the end of a task: the worker lives on beside the executor."""
     import ctypes

@@ -19,6 +19,8 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
+from gridloom.llm.common import without
+
 #: Chosen word positions; the second ignores positions 3 and 5. Lossless for two substitutions in 13 words.
 MASKS = ((0, 1, 2, 3, 4), (0, 1, 2, 4, 6))
 WINDOW = 13
@@ -96,8 +98,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", **columns) -> DataFrame:
     """``docs`` without contaminated rows, all columns kept."""
-    bad = contamination(docs, benchmark, id_col=id_col, **columns).select(F.col("doc_id").alias("_bad"))
-    return docs.join(bad, F.col(f"`{id_col}`").eqNullSafe(F.col("_bad")), "left_anti")
+    return without(docs, id_col, contamination(docs, benchmark, id_col=id_col, **columns).select("doc_id"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,4 +1,4 @@
-"""Connected components of an edge table, by label passing with pointer jumping."""
+"""Connected components of an edge table, by label passing with pointer jumping, without hot tasks."""
 
 from __future__ import annotations
 
@@ -7,6 +7,25 @@ from pyspark.sql import DataFrame, functions as F
 
 from gridloom.llm.common import materialize, workspace
 
+#: A key with a share of 1 / HOT_KEYS of all rows is hot; so at most as many keys are.
+HOT_KEYS = 4_096
+HOT_ROWS = 64
+
+
+def hot_keys(rows: DataFrame, key: str) -> DataFrame:
+    """(key) of the hot keys of a materialised table: HOT_KEYS rows at most, from partial counts."""
+    least = max(HOT_ROWS, -(-rows.count() // HOT_KEYS))
+    return rows.where(F.col(key).isNotNull()).groupBy(key).agg(F.count(F.lit(1)).alias("_rows")).where(F.col("_rows") >= least).select(key)
+
+
+def look_up(rows: DataFrame, key: str, table: DataFrame, hot: DataFrame) -> DataFrame:
+    """``rows`` with the columns of ``table`` (one row a key): hot keys by broadcast, the others by an equi-join.
+
+    Rows without a partner go. ``hot`` comes from ``hot_keys``, so what is broadcast is bounded.
+    """
+    few = F.broadcast(table.join(F.broadcast(hot), key, "left_semi"))
+    return rows.join(few, key).unionByName(rows.join(F.broadcast(hot), key, "left_anti").join(table, key))
+
 
 def local_forest(edges: DataFrame) -> DataFrame:
     """(x, y): for the edges of each batch, one edge from every node to the smallest node it is connected with.
@@ -41,22 +60,33 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
 
     Each round a node takes the smallest label among its neighbours', then the label of its label;
     the tables of a round are written to the shared folder. Nothing is collected but the number of
-    labels that changed.
+    labels that changed. A node with very many neighbours and a label with very many nodes are looked
+    up by broadcast: neither is a shuffle key of many rows.
     """
     spark = edges.sparkSession
     folder = workspace(spark, "components")
     both = local_forest(edges.select(F.col(a).cast("long").alias("x"), F.col(b).cast("long").alias("y")).where("x <> y"))
     both = materialize(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct(), f"{folder}/edges")
+    centres = materialize(hot_keys(both, "y"), f"{folder}/centres")
     labels = materialize(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("node"), F.least("x", "m").alias("root")), f"{folder}/labels0")
     step = 0
     while True:
         step += 1
-        near = both.join(labels.select(F.col("node").alias("y"), "root"), "y").groupBy("x").agg(F.min("root").alias("m"))
+        near = look_up(both, "y", labels.select(F.col("node").alias("y"), "root"), centres).groupBy("x").agg(F.min("root").alias("m"))
         better = labels.join(near, F.col("node") == F.col("x"), "left").select("node", F.col("root").alias("old"), F.least("root", F.coalesce("m", "root")).alias("root"))
         better = materialize(better, f"{folder}/near{step}")
-        jump = better.select(F.col("node").alias("j"), F.col("root").alias("far"))
-        jumped = better.join(jump, F.col("root") == F.col("j"), "left").select("node", "old", F.least("root", F.coalesce("far", "root")).alias("root"))
-        jumped = materialize(jumped, f"{folder}/labels{step}")
+        crowded = materialize(hot_keys(better, "root"), f"{folder}/crowded{step}")
+        # every label is a node, so it has a row
+        jumped = look_up(better, "root", better.select(F.col("node").alias("root"), F.col("root").alias("far")), crowded)
+        jumped = materialize(jumped.select("node", "old", F.least("root", "far").alias("root")), f"{folder}/labels{step}")
         labels = jumped.select("node", "root")
         if jumped.where("root <> old").isEmpty():
             return labels
+
+
+def least_of_group(rows: DataFrame, group: str, value: str, into: str) -> DataFrame:
+    """A materialised table with the smallest ``value`` of each row's group (null for rows without a group)."""
+    least = rows.where(F.col(group).isNotNull()).groupBy(group).agg(F.min(value).alias(into))
+    least = materialize(least, workspace(rows.sparkSession, "least") + "/l")
+    named = look_up(rows, group, least, hot_keys(rows, group))
+    return named.unionByName(rows.where(F.col(group).isNull()).withColumn(into, F.lit(None).cast(dict(least.dtypes)[into])))

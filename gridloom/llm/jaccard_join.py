@@ -27,8 +27,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from gridloom.llm.common import batch, id_and_text, materialize, workspace
-from gridloom.llm.graph import connected_components
+from gridloom.llm.common import batch, id_and_text, materialize, without, workspace
+from gridloom.llm.graph import connected_components, hot_keys, least_of_group, look_up
 from gridloom.llm.hash_index import SharedHashes
 from gridloom.llm.textkernel import U, column_words, mix, shingle_set, sorted_distinct
 
@@ -181,12 +181,12 @@ def _cross_links(key, table: pa.Table, percent: int) -> pa.Table:
     return pa.table({"a": pa.array([a for a, _ in links], pa.int64()), "b": pa.array([b for _, b in links], pa.int64())})
 
 
-def _rest_links(leading: DataFrame, sets: DataFrame, labels: DataFrame, percent: int, folder: str) -> DataFrame:
+def _rest_links(leading: DataFrame, frequent: DataFrame, sets: DataFrame, labels: DataFrame, percent: int, folder: str) -> DataFrame:
     """Links between components that still share leading n-grams."""
     labelled = leading.join(labels, "node", "left").select("gram", "node", "n", F.coalesce("root", "node").alias("comp"))
     labelled = materialize(labelled, f"{folder}/labelled")
     mixed = labelled.groupBy("gram").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("node").alias("hub")).where("lo <> hi").select("gram", "hub")
-    open_ = materialize(labelled.join(mixed, "gram"), f"{folder}/open")
+    open_ = materialize(look_up(labelled, "gram", mixed, frequent), f"{folder}/open")
     clusters = connected_components(open_.select(F.col("hub").alias("a"), F.col("node").alias("b")))
     members = open_.select("node", "comp").distinct().join(clusters.withColumnRenamed("root", "cluster"), "node")
     members = materialize(members, f"{folder}/members")
@@ -213,20 +213,20 @@ def jaccard_components(docs: DataFrame, size: int = 3, threshold: float = 0.9, i
     rows = materialize(document_sets(id_and_text(docs, id_col, text_col), size, percent), f"{folder}/rows")
     sets = materialize(rows.where("grams IS NOT NULL").select("node", "n", "own", "lead", "cuts", "grams").dropDuplicates(["node"]), f"{folder}/sets")
     leading = materialize(_leading(sets), f"{folder}/leading")
-    hubs = leading.groupBy("gram").agg(F.min(F.struct("node", "n")).alias("hub"), F.count(F.lit(1)).alias("k")).where("k > 1")
-    leading = leading.join(hubs, "gram")
+    hubs = leading.groupBy("gram").agg(F.min(F.struct("node", "n")).alias("hub"), F.count(F.lit(1)).alias("k")).where("k > 1").drop("k")
+    hubs, frequent = materialize(hubs, f"{folder}/hubs"), materialize(hot_keys(leading, "gram"), f"{folder}/frequent")
+    leading = look_up(leading, "gram", hubs, frequent)
     fits = f"100 * least(na, nb) >= {percent} * greatest(na, nb)"
     stars = leading.select(F.col("hub.node").alias("a"), F.col("node").alias("b"), F.col("hub.n").alias("na"), F.col("n").alias("nb")).where("a <> b").where(fits).distinct()
     links = materialize(verify_pairs(stars, sets, percent), f"{folder}/links")
     labels = connected_components(links)
-    more = materialize(_rest_links(leading.select("gram", "node", "n"), sets, labels, percent, folder), f"{folder}/more")
+    more = materialize(_rest_links(leading.select("gram", "node", "n"), frequent, sets, labels, percent, folder), f"{folder}/more")
     if not more.isEmpty():
         labels = connected_components(links.unionByName(more))
     # documents get their set's component, then the component's smallest id
     named = rows.select("doc_id", "n", "node").join(labels, "node", "left").select("doc_id", "n", F.coalesce("root", "node").alias("root"))
     named = materialize(named, f"{folder}/named")
-    least = named.where("root IS NOT NULL").groupBy("root").agg(F.min("doc_id").alias("least"))
-    return named.join(least, "root", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("least", "doc_id").alias("component_id"))
+    return least_of_group(named, "root", "doc_id", "least").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("least", "doc_id").alias("component_id"))
 
 
 def one_of_each_group(docs: DataFrame, size: int = 3, threshold: float = 0.9, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -235,9 +235,9 @@ def one_of_each_group(docs: DataFrame, size: int = 3, threshold: float = 0.9, id
     The id is the key: rows that share one are kept if one of them is.
     """
     found = jaccard_components(docs, size, threshold, id_col, text_col)
-    gone = found.groupBy(F.col("doc_id").alias("_gone")).agg(F.max(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("stays")).where("NOT stays")
-    gone = materialize(gone.select("_gone"), workspace(docs.sparkSession, "jaccard-gone") + "/ids")
-    return docs.join(gone, F.col(f"`{id_col}`").eqNullSafe(F.col("_gone")), "left_anti")
+    gone = found.groupBy("doc_id").agg(F.max(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("stays")).where("NOT stays")
+    gone = materialize(gone.select("doc_id"), workspace(docs.sparkSession, "jaccard-gone") + "/ids")
+    return without(docs, id_col, gone)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
