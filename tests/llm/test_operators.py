@@ -293,6 +293,25 @@ def test_substring_dedup_among_frequent_lines(spark):
     assert all(got[i]["class_id"] == got[j]["class_id"] for i in grams for j in grams if i < j and grams[i] & grams[j])
 
 
+def test_recall_of_near_copies_among_frequent_lines(spark):
+    # pairs of documents share a passage with one word substituted; all texts also hold lines that many have
+    rng, lines = random.Random(12), [prose(12, 800 + i) for i in range(6)]
+    rows, twins = [], []
+    for k in range(60):
+        passage = prose(rng.randint(70, 90), 5000 + k).split()
+        copy = list(passage)
+        copy[rng.randrange(len(copy))] = "substituted"
+        for part in (passage, copy):
+            around = [" ".join(rng.choice(lines) for _ in range(2)) for _ in range(2)]
+            rows.append((len(rows), f"{prose(30, 9000 + len(rows))} {around[0]} {' '.join(part)} {around[1]}"))
+        twins.append((len(rows) - 2, len(rows) - 1, len(passage)))
+    rows += [(1000 + i, prose(150, 20_000 + i)) for i in range(40)]
+    got = {r["doc_id"]: r for r in substring_dedup.substring_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    found = sum(got[a]["class_id"] == got[b]["class_id"] and min(got[a]["dup_words"], got[b]["dup_words"]) >= 50 for a, b, _ in twins)
+    assert found >= 0.9 * len(twins)
+    assert not any(got[1000 + i]["repeated"] for i in range(40))
+
+
 def test_enough_minima_of_near_copies():
     n, k = substring_dedup.HASHES, substring_dedup.ENOUGH
     missed = sum(math.comb(n, i) * 0.8**i * 0.2 ** (n - i) for i in range(k))
