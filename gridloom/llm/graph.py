@@ -10,6 +10,8 @@ from gridloom.llm.common import materialize, workspace
 #: A key with a share of 1 / HOT_KEYS of all rows is hot; so at most as many keys are.
 HOT_KEYS = 4_096
 HOT_ROWS = 64
+#: Nodes of one union-find, and edges that are brought together for the second forest.
+FOREST_NODES, FOREST_EDGES = 1 << 18, 200_000
 
 
 def hot_keys(rows: DataFrame, key: str) -> DataFrame:
@@ -28,29 +30,38 @@ def look_up(rows: DataFrame, key: str, table: DataFrame, hot: DataFrame) -> Data
 
 
 def local_forest(edges: DataFrame) -> DataFrame:
-    """(x, y): for the edges of each batch, one edge from every node to the smallest node it is connected with.
+    """(x, y): for the edges of each partition, one edge from every node to the smallest node it is connected with.
 
-    The same components from fewer edges; a batch is bounded, so is its union-find.
+    The same components from fewer edges: at most one for a node of the partition. The union-find holds
+    FOREST_NODES nodes at most; a larger partition gives several forests.
     """
     schema = pa.schema([("x", pa.int64()), ("y", pa.int64())])
 
     def run(batches):
-        for b in batches:
-            parent: dict[int, int] = {}
+        parent: dict[int, int] = {}
+
+        def root(v: int) -> int:
+            while (p := parent.get(v, v)) != v:
+                parent[v] = parent.get(p, p)
+                v = p
+            return v
 
-            def root(v: int) -> int:
-                while (p := parent.get(v, v)) != v:
-                    parent[v] = parent.get(p, p)
-                    v = p
-                return v
+        def forest():
+            nodes = [v for v in parent if root(v) != v]
+            out = pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([root(v) for v in nodes], pa.int64())], schema=schema)
+            parent.clear()
+            return out
 
+        for b in batches:
             for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 p, q = root(x), root(y)
                 parent.setdefault(x, x), parent.setdefault(y, y)
                 if p != q:
                     parent[max(p, q)] = min(p, q)
-            nodes = [v for v in parent if root(v) != v]
-            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([root(v) for v in nodes], pa.int64())], schema=schema)
+            if len(parent) >= FOREST_NODES:
+                yield forest()
+        if parent:
+            yield forest()
 
     return edges.mapInArrow(run, "x long, y long")
 
@@ -65,7 +76,9 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
     """
     spark = edges.sparkSession
     folder = workspace(spark, "components")
-    both = local_forest(edges.select(F.col(a).cast("long").alias("x"), F.col(b).cast("long").alias("y")).where("x <> y"))
+    few = materialize(local_forest(edges.select(F.col(a).cast("long").alias("x"), F.col(b).cast("long").alias("y")).where("x <> y")), f"{folder}/forest")
+    # once more over bounded shares of what is left, dealt by the smaller end: a node's edges meet there
+    both = local_forest(few.repartition(-(-few.count() // FOREST_EDGES) or 1, "y"))
     both = materialize(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct(), f"{folder}/edges")
     centres = materialize(hot_keys(both, "y"), f"{folder}/centres")
     labels = materialize(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("node"), F.least("x", "m").alias("root")), f"{folder}/labels0")
