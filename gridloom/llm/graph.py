@@ -77,8 +77,8 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
     spark = edges.sparkSession
     folder = workspace(spark, "components")
     few = materialize(local_forest(edges.select(F.col(a).cast("long").alias("x"), F.col(b).cast("long").alias("y")).where("x <> y")), f"{folder}/forest")
-    # once more over bounded shares of what is left, dealt by the smaller end: a node's edges meet there
-    both = local_forest(few.repartition(-(-few.count() // FOREST_EDGES) or 1, "y"))
+    # once more over bounded shares of what is left: files are read together, nothing is shuffled
+    both = local_forest(few.coalesce(-(-few.count() // FOREST_EDGES) or 1))
     both = materialize(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct(), f"{folder}/edges")
     centres = materialize(hot_keys(both, "y"), f"{folder}/centres")
     labels = materialize(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("node"), F.least("x", "m").alias("root")), f"{folder}/labels0")
