@@ -1,20 +1,27 @@
-"""Interpolated modified Kneser-Ney bigram model over hashed words.
-
-Counting: tasks hash their words in arrays, sum equal bigrams and send them, dealt by the first
-word's hash range and three bits of the second word's hash (so that a word with a third of all
-tokens is spread over eight tasks), as binary cuts. The task of a part sums them, keeps the bigrams
-as one sorted array and sends what each word gets from them: its count as a first word, how many
-of its successors occurred once, twice or more, and after how many different words it occurred.
-A second, smaller exchange adds these up by the word's hash range into sorted arrays.
-
-Scoring: workers map both kinds of files into memory and look up the sorted hashes of a block of
-documents. Probabilities: (c - D(c)) / c(v) + backoff(v) * p(w), with three discounts from the
-counts of counts; p(w) is the same over the number of different words before w, interpolated with
-the uniform distribution over the V known tokens and one unknown token. They sum to one.
+"""Interpolated modified Kneser-Ney n-gram model of any order over hashed words.
+
+Counting goes from the longest grams to single words, one exchange for each length. Tasks sum equal grams of
+their tokens in arrays and send them as binary cuts (words as numbers into the cut's dictionary, columns
+compressed). The task of a part sums them, keeps the grams as one sorted array and sends on what the shorter
+grams get from them: its prefix the count, and whether it was 1, 2 or more; its suffix one more different word
+before it. The next exchange adds these up and does the same with the numbers of different words before.
+
+Grams of three words and more are dealt by the words between the first and the last, so that a prefix meets
+most of its grams, and a suffix all of them, in one task. Words of a large share (counted beforehand, a bounded
+list) do not gather theirs: if all words between are such, the last one is added, then the first. Grams of two
+words are dealt by both, and no word's share of the text decides how much a task gets.
+
+Scoring: workers map the files into memory and look up the sorted hashes of a block of documents.
+p(w | context) = max(c - D(c), 0) / c(context) + backoff(context) * p(w | shorter context), with three
+discounts for each length from the counts of counts; c is the count for the longest grams and the number of
+different words before for shorter ones. Every text is preceded by order - 1 start tokens, which count as words
+before. The last step interpolates with the uniform distribution over the V known tokens and one unknown
+token. Probabilities sum to one.
 
 Defined results: null text is empty and scores its end token; a null doc_id counts as training (as
-crc32 of the empty text); without training text every token has probability 1 / (V + 1) with V = 0.
-A first word or bigram is told apart by at least 46 bits of its hash.
+crc32 of the empty text); without training text every token has probability 1 / (V + 1) with V = 0; an order
+below two is refused. A longest gram is told apart by its part and 40 further bits of its hash (an unknown gram
+is taken for a known one with a chance of the part's grams / 2^40), shorter ones by 64 bits.
 """
 
 from __future__ import annotations
@@ -23,82 +30,151 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from gridloom.llm.common import SharedFiles, batch, id_and_text, shuffle_partitions, workspace
+from gridloom.llm.common import SharedFiles, batch, id_and_text, release_memory, workspace
 from gridloom.llm.hash_index import CUT_DDL, CUT_SCHEMA, cuts, range_bits
 from gridloom.llm.textkernel import U, column_words, mix
 
+ORDER = 3
 START, END = U(0x6A09E667F3BCC908), U(0xBB67AE8584CAA73B)
-FLUSH = 5_000_000
-SPREAD = 3
-_MIX_FIRST = U(0x9FB21C651E98DF25)
+#: Words of grams that a task gathers before it sends them.
+FLUSH = 9_000_000
+_MIX = U(0x9FB21C651E98DF25)
 COUNT_BITS = 24
+# fields of a gram that is shorter than the longest: as a context, as a gram, as a text
+TOTAL, ONCE, TWICE, MORE, CONT, RAW = range(6)
+_STAT = ("n1", "n2", "n3", "n4", "more", "grams", "count", "raw")
+
+
+def _padded(words: np.ndarray, sizes: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """All texts with their start and end tokens, the places of the tokens that are scored, each text's first of them."""
+    lengths = sizes + order
+    ends = np.cumsum(lengths) - 1
+    begins = ends - lengths + 1
+    padded = np.full(len(words) + order * len(sizes), START)
+    real = np.ones(len(padded), dtype=bool)
+    for j in range(order - 1):
+        real[begins + j] = False
+    at = np.flatnonzero(real)
+    real[ends] = False
+    padded[real], padded[ends] = words, END
+    return padded, at, np.cumsum(sizes + 1) - sizes - 1
+
+
+def _grams(padded: np.ndarray, at: np.ndarray, k: int) -> np.ndarray:
+    """The k words that end at each place, a row for each position; places too near the front repeat the first word."""
+    return np.stack([padded[np.maximum(at - (k - 1 - j), 0)] for j in range(k)])
+
+
+def _among(values: np.ndarray, sorted_keys: np.ndarray) -> np.ndarray:
+    if not len(sorted_keys):
+        return np.zeros(values.shape, dtype=bool)
+    return sorted_keys[np.minimum(np.searchsorted(sorted_keys, values), len(sorted_keys) - 1)] == values
+
+
+def _chain(words) -> np.ndarray:
+    found = words[0]
+    for w in words[1:]:
+        found = mix(found * _MIX + w)
+    return found
+
+
+def _keys(words: np.ndarray, bits: int, hot: np.ndarray) -> np.ndarray:
+    """Part number in the top bits, then the low bits of a hash of all words; a single word is its own key."""
+    if len(words) == 1:
+        return words[0]
+    lead = whole = _chain(words)
+    if len(words) > 2:
+        inner = words[1:-1]
+        lead, crowded = _chain(inner), _among(inner, hot).all(axis=0)
+        lead = np.where(crowded, _chain(words[1:]), lead)
+        lead = np.where(crowded & _among(words[-1], hot), whole, lead)
+    return lead >> U(64 - bits) << U(64 - bits) | whole << U(bits) >> U(bits)
+
+
+def _sum_equal(words: np.ndarray, fields: np.ndarray, bits: int, hot: np.ndarray):
+    """Keys in order, their words and their summed fields."""
+    keys = _keys(words, bits, hot)
+    order = np.argsort(keys)
+    keys = keys[order]
+    first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1])) if len(keys) else np.zeros(0, np.int64)
+    sums = np.stack([np.add.reduceat(f[order], first) for f in fields]) if len(first) else fields[:, :0]
+    return keys[first], words[:, order[first]], sums
 
 
-def _sequences(words: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(token before, token) with an end in every text, and where each text begins."""
-    ends = np.cumsum(sizes + 1) - 1
-    token = np.empty(len(words) + len(sizes), dtype=U)
-    inside = np.ones(len(token), dtype=bool)
-    inside[ends] = False
-    token[inside], token[ends] = words, END
-    begins = ends - sizes
-    before = np.empty_like(token)
-    before[1:] = token[:-1]
-    before[begins] = START
-    return before, token, begins
+def _planes(values: np.ndarray) -> bytes:
+    return np.ascontiguousarray(values.reshape(-1, 1).view(np.uint8).T).tobytes()
 
 
-def _bigram_keys(before: np.ndarray, token: np.ndarray, bits: int) -> np.ndarray:
-    """Part number in the top bits (first word's range, then bits of the second), then a hash of both."""
-    head = bits - SPREAD
-    part = (before >> U(64 - head)) << U(SPREAD) | token >> U(64 - SPREAD)
-    return part << U(64 - bits) | mix(before * _MIX_FIRST + token) >> U(bits)
+def _from_planes(data: np.ndarray, kind) -> np.ndarray:
+    return np.ascontiguousarray(data.reshape(np.dtype(kind).itemsize, -1).T).view(kind).ravel()
 
 
-def _sum_equal(keys: np.ndarray, counts: np.ndarray | None):
-    order = np.argsort(keys)
-    keys = keys[order]
-    first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1])) if len(keys) else np.zeros(0, np.int64)
-    if counts is None:
-        sums = np.diff(np.append(first, len(keys)))
-    else:
-        sums = np.add.reduceat(counts[order], first) if len(first) else np.zeros(0, np.int64)
-    return keys[first], order[first], sums
+def _encode(words: np.ndarray, fields: np.ndarray) -> bytes:
+    """Words as numbers into the cut's own dictionary, sorted, stored by byte planes and compressed."""
+    known, place = np.unique(words, return_inverse=True)
+    place = place.reshape(words.shape)
+    order = np.lexsort(place[::-1])
+    place = place[:, order].astype(np.uint32)
+    place[0] = np.diff(place[0], prepend=np.uint32(0))
+    head = np.array([len(known), *words.shape, len(fields)], dtype=np.int64)
+    body = known.tobytes() + b"".join(_planes(p) for p in place) + b"".join(_planes(f[order].astype(np.int64)) for f in fields)
+    return head.tobytes() + pa.compress(body, codec="zstd", asbytes=True)
+
+
+def _decode(data) -> tuple[np.ndarray, np.ndarray]:
+    n_known, k, n, n_fields = np.frombuffer(data, np.int64, 4).tolist()
+    size = 8 * n_known + 4 * k * n + 8 * n_fields * n
+    raw = np.frombuffer(pa.decompress(memoryview(data)[32:], decompressed_size=size, codec="zstd"), np.uint8)
+    known, at = raw[: 8 * n_known].view(U), 8 * n_known
+    place = np.stack([_from_planes(raw[at + 4 * n * j : at + 4 * n * (j + 1)], np.uint32) for j in range(k)])
+    place[0] = np.cumsum(place[0], dtype=np.uint32)
+    at += 4 * k * n
+    return known[place], np.stack([_from_planes(raw[at + 8 * n * j : at + 8 * n * (j + 1)], np.int64) for j in range(n_fields)])
 
 
-def _encode(before: np.ndarray, token: np.ndarray, counts: np.ndarray) -> bytes:
-    """Both words as numbers into the cut's own dictionaries."""
-    words, place = np.unique(np.concatenate([before, token]), return_inverse=True)
-    kind = np.uint16 if len(words) <= 0xFFFF else np.uint32
-    head = np.array([len(words), len(before), place.astype(kind).itemsize], dtype=np.int64)
-    return b"".join(x.tobytes() for x in (head, words, place.astype(kind), counts.astype(np.uint32)))
+def _cut_batch(keys: np.ndarray, words: np.ndarray, fields: np.ndarray, bits: int) -> pa.RecordBatch:
+    out = [(r, _encode(words[:, lo:hi], fields[:, lo:hi])) for r, lo, hi in cuts(keys, bits)]
+    return batch(CUT_SCHEMA, part=[r for r, _ in out], data=[d for _, d in out])
 
 
-def _decode(data) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    raw = np.frombuffer(data, dtype=np.uint8)
-    n_words, n, width = raw[:24].view(np.int64).tolist()
-    words = raw[24 : 24 + 8 * n_words].view(U)
-    at = 24 + 8 * n_words
-    place = np.frombuffer(raw[at : at + 2 * n * width].tobytes(), dtype=np.uint16 if width == 2 else np.uint32)
-    counts = np.frombuffer(raw[at + 2 * n * width :].tobytes(), dtype=np.uint32).astype(np.int64)
-    return words[place[:n]], words[place[n:]], counts
+def _below(words: np.ndarray, count: np.ndarray, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """What prefixes and suffixes, one word shorter, get from grams with these counts."""
+    fields = np.zeros((6, 2 * len(count)), np.int64)
+    prefix, suffix = fields[:, : len(count)], fields[:, len(count) :]
+    prefix[TOTAL], prefix[ONCE], prefix[TWICE], prefix[MORE] = count, count == 1, count == 2, count > 2
+    suffix[CONT], suffix[RAW] = 1, raw
+    return np.concatenate([words[:-1], words[1:]], axis=1), fields
 
 
-_FIELDS = ("total", "once", "twice", "more", "cont")
+def _distinct_columns(fields: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct columns, and for each column its number among them."""
+    code, span = np.zeros(fields.shape[1], np.int64), 1
+    for f in fields:
+        width = int(f.max(initial=0)) + 1
+        if width > 1 << 12:
+            known, f = np.unique(f, return_inverse=True)
+            width = len(known)
+        if span * width >= 1 << 62:
+            known, code = np.unique(code, return_inverse=True)
+            span = len(known)
+        code, span = code * width + f, span * width
+    _, first, place = np.unique(code, return_index=True, return_inverse=True)
+    return fields[:, first], place
 
 
-def _word_rows(before, token, counts) -> tuple[np.ndarray, np.ndarray]:
-    """Per word: count as a first word, successors by count 1 / 2 / 3+, different words before it."""
-    word = np.concatenate([before, token])
-    order = np.argsort(word)
-    word = word[order]
-    first = np.flatnonzero(np.append(True, word[1:] != word[:-1])) if len(word) else np.zeros(0, np.int64)
-    n, zero = len(before), np.zeros(len(before), np.int64)
-    columns = []
-    for left, right in ((counts, zero), (counts == 1, zero), (counts == 2, zero), (counts > 2, zero), (zero, np.ones(n, np.int64))):
-        both = np.concatenate([left.astype(np.int64), right])[order]
-        columns.append(np.add.reduceat(both, first) if len(first) else np.zeros(0, np.int64))
-    return word[first], np.stack(columns)
+def _gram_file(keys: np.ndarray, counts: np.ndarray, bits: int) -> bytes:
+    """Sorted: 40 bits of hash and the count; larger counts in a list of their own."""
+    full = (1 << COUNT_BITS) - 1
+    large = np.flatnonzero(counts >= full)
+    packed = keys << U(bits) >> U(COUNT_BITS) << U(COUNT_BITS) | np.minimum(counts, full).astype(U)
+    return b"".join(x.tobytes() for x in (np.array([len(packed), len(large)]), packed, large, counts[large]))
+
+
+def _node_file(keys: np.ndarray, fields: np.ndarray) -> bytes:
+    """Sorted keys, the distinct columns of fields, and which of them each key has."""
+    table, place = _distinct_columns(fields)
+    kind = np.uint16 if table.shape[1] <= 1 << 16 else np.uint32
+    return b"".join(x.tobytes() for x in (np.array([len(keys), table.shape[1]]), keys, np.ascontiguousarray(table), place.astype(kind)))
 
 
 def _discounts(n: list[int]) -> tuple[float, float, float]:
@@ -111,119 +187,132 @@ def _discounts(n: list[int]) -> tuple[float, float, float]:
     return tuple(min(max(d, 0.0), float(k)) for k, d in enumerate(raw, 1))
 
 
-class KneserNey:
-    def __init__(self, uri: str, bits: int, word_bits: int, stats: dict):
-        self.uri, self.bits, self.word_bits, self.stats = uri, bits, word_bits, stats
+def _hot_words(texts: DataFrame, log_share: int) -> np.ndarray:
+    """Sorted hashes of all words with a share of 2^-log_share of the tokens or more, 2^(log_share + 1) at most.
 
-    @classmethod
-    def train(cls, docs: DataFrame) -> KneserNey:
-        """docs: a text column named ``text``; all of its rows are counted."""
-        spark = docs.sparkSession
-        bits, uri = range_bits(docs), workspace(spark, "ngram-model")
-        word_bits = bits - 2
+    Such a word has half that share in some of the blocks that are counted one by one, and its tokens in those
+    blocks make up half that share of all.
+    """
+    schema = pa.schema([("word", pa.int64()), ("n", pa.int64())])
 
-        def send(batches):
-            held, size = [], 0
+    def run(batches):
+        held: dict[int, int] = {}
+        tokens = 0
+        for b in batches:
+            for _, words, _ in column_words(b.column(0)):
+                tokens += len(words)
+                word, n = np.unique(words, return_counts=True)
+                many = n << (log_share + 1) >= len(words)
+                for w, x in zip(word[many].view(np.int64).tolist(), n[many].tolist(), strict=True):
+                    held[w] = held.get(w, 0) + x
+        yield batch(schema, word=[None, *held], n=[tokens, *held.values()])
 
-            def flush():
-                before, token = (np.concatenate(x) for x in zip(*held, strict=True))
-                held.clear()
-                keys, at, sums = _sum_equal(_bigram_keys(before, token, bits), None)
-                before, token = before[at], token[at]
-                out = [(r, _encode(before[lo:hi], token[lo:hi], sums[lo:hi])) for r, lo, hi in cuts(keys, bits)]
-                return batch(CUT_SCHEMA, part=[r for r, _ in out], data=[d for _, d in out])
+    counted = texts.mapInArrow(run, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    total = counted.where("word IS NULL").withColumnRenamed("n", "total").select("total")
+    found = counted.where("word IS NOT NULL").join(F.broadcast(total), F.expr(f"n * {1 << (log_share + 1)} >= total"))
+    return np.sort(np.array([r["word"] for r in found.select("word").collect()], np.int64).view(U))
 
-            for b in batches:
-                for _, words, sizes in column_words(b.column(0)):
-                    before, token, _ = _sequences(words, sizes)
-                    held.append((before, token))
-                    size += len(token)
-                    if size >= FLUSH:
-                        yield flush()
-                        size = 0
-            if size:
-                yield flush()
 
-        def count(batches):
-            held: dict[int, list] = {}
-            for b in batches:
-                for r, d in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                    held.setdefault(r, []).append(d.as_buffer().to_pybytes())
-            files, rows, kinds = SharedFiles(uri), [], np.zeros(5, np.int64)
-            for r in list(held):
-                before, token, counts = (np.concatenate(x) for x in zip(*map(_decode, held.pop(r)), strict=True))
-                keys, at, sums = _sum_equal(_bigram_keys(before, token, bits), counts)
-                before, token = before[at], token[at]
-                low = (keys << U(bits)) >> U(COUNT_BITS)
-                large = np.flatnonzero(sums >= (1 << COUNT_BITS) - 1)
-                packed = low << U(COUNT_BITS) | np.minimum(sums, (1 << COUNT_BITS) - 1).astype(U)
-                files.put(f"bigrams-{r}", np.array([len(packed), len(large)], np.int64).tobytes() + packed.tobytes() + large.astype(np.int64).tobytes() + sums[large].astype(np.int64).tobytes())
-                kinds += [np.count_nonzero(sums == 1), np.count_nonzero(sums == 2), np.count_nonzero(sums == 3), np.count_nonzero(sums == 4), len(sums)]
-                rows.append(_word_rows(before, token, sums))
-            if rows:
-                word, fields = np.concatenate([w for w, _ in rows]), np.concatenate([f for _, f in rows], axis=1)
-                yield cls._word_cuts(word, fields, word_bits)
-            # the counts of counts travel under a part number of their own
-            yield batch(CUT_SCHEMA, part=[-1], data=[kinds.tobytes()])
-
-        sent = docs.select(F.coalesce(F.col("text"), F.lit("")).alias("text")).mapInArrow(send, CUT_DDL)
-        counted = sent.repartition(1 << max(0, bits - 1), "part").mapInArrow(count, CUT_DDL)
+class KneserNey:
+    def __init__(self, uri: str, order: int, bits: int, hot: np.ndarray, stats: dict):
+        self.uri, self.order, self.bits, self.hot, self.stats = uri, order, bits, hot, stats
+
+    def level_bits(self, level: int) -> int:
+        return self.bits if level > 1 else self.bits - 2
+
+    @classmethod
+    def train(cls, docs: DataFrame, order: int = ORDER) -> KneserNey:
+        """docs: a text column named ``text``; all of its rows are counted."""
+        if order < 2:
+            raise ValueError(f"order must be 2 at least, not {order}")
+        bits = range_bits(docs)
+        texts = docs.select(F.coalesce(F.col("text"), F.lit("")).alias("text"))
+        hot = _hot_words(texts, min(bits + 1, 16)) if order > 2 else np.zeros(0, U)
+        model = cls(workspace(docs.sparkSession, "ngram-model"), order, bits, hot, {})
+        rows = texts.mapInArrow(model._send, CUT_DDL)
+        for level in range(order, 0, -1):
+            dealt = rows.repartition(1 << max(0, model.level_bits(level) - 1), "part")
+            rows = dealt.mapInArrow(model._merge(level), CUT_DDL if level > 1 else "name string, value long")
+        found = {r["name"]: int(r["v"]) for r in rows.groupBy("name").agg(F.sum("value").alias("v")).collect()}
+        stats = {level: {s: found.get(f"{level}.{s}", 0) for s in _STAT} for level in range(1, order + 1)}
+        stats["tokens"], stats["vocabulary"] = stats[1]["raw"], stats[1]["grams"]
+        return cls(model.uri, order, bits, hot, stats)
+
+    def _send(self, batches):
+        held, size, least = [], 0, FLUSH // self.order
+
+        def flush():
+            words = np.concatenate(held, axis=1)
+            held.clear()
+            return _cut_batch(*_sum_equal(words, np.ones((1, words.shape[1]), np.int64), self.bits, self.hot), self.bits)
+
+        for b in batches:
+            for _, words, sizes in column_words(b.column(0)):
+                padded, at, _ = _padded(words, sizes, self.order)
+                held.append(_grams(padded, at, self.order))
+                size += len(at)
+                if size >= least:
+                    yield flush()
+                    size = 0
+        if size:
+            yield flush()
+        release_memory()
+
+    def _merge(self, level: int):
+        """Sums the grams of one length, keeps them, and sends what the next shorter ones get, or the statistics."""
         stat_schema = pa.schema([("name", pa.string()), ("value", pa.int64())])
 
-        def merge(batches):
+        def run(batches):
             held: dict[int, list] = {}
             for b in batches:
                 for r, d in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                     held.setdefault(r, []).append(d.as_buffer().to_pybytes())
-            files, stats = SharedFiles(uri), dict.fromkeys((*[f"b{k}" for k in (1, 2, 3, 4)], "bigrams", *[f"c{k}" for k in (1, 2, 3, 4, 5)], "tokens", "vocabulary"), 0)
-            for d in held.pop(-1, []):
-                for name, value in zip(("b1", "b2", "b3", "b4", "bigrams"), np.frombuffer(d, np.int64).tolist(), strict=True):
-                    stats[name] += value
+            stats = np.zeros((self.order + 1, len(_STAT)), np.int64)
+            for d in held.pop(-1, []):  # statistics of longer grams travel under a part number of their own
+                stats += np.frombuffer(d, np.int64).reshape(stats.shape)
+            files, below, size = SharedFiles(self.uri), [], 0
+
+            def flush():
+                words, fields = (np.concatenate(x, axis=1) for x in zip(*below, strict=True))
+                below.clear()
+                b = self.level_bits(level - 1)
+                return _cut_batch(*_sum_equal(words, fields, b, self.hot), b)
+
             for r in list(held):
-                word, fields = cls._merge_words(held.pop(r))
-                files.put(f"words-{r}", np.array([len(word)], np.int64).tobytes() + word.tobytes() + fields[0].tobytes() + fields[1:].astype(np.uint32).tobytes())
-                cont = fields[4]
-                for k in (1, 2, 3, 4):
-                    stats[f"c{k}"] += int(np.count_nonzero(cont == k))
-                stats["c5"] += int(np.count_nonzero(cont > 4))
-                stats["tokens"] += int(fields[0].sum())
-                stats["vocabulary"] += int(np.count_nonzero(cont))
-            yield batch(stat_schema, name=list(stats), value=list(stats.values()))
-
-        gathered = counted.repartition(1 << max(0, word_bits - 1), "part").mapInArrow(merge, "name string, value long")
-        stats = {r["name"]: r["v"] for r in gathered.groupBy("name").agg(F.sum("value").alias("v")).collect()}
-        names = ("b1", "b2", "b3", "b4", "bigrams", "c1", "c2", "c3", "c4", "c5", "tokens", "vocabulary")
-        return cls(uri, bits, word_bits, {n: int(stats.get(n, 0)) for n in names})
-
-    @staticmethod
-    def _word_cuts(word: np.ndarray, fields: np.ndarray, word_bits: int) -> pa.RecordBatch:
-        order = np.argsort(word)
-        word, fields = word[order], fields[:, order]
-        first = np.flatnonzero(np.append(True, word[1:] != word[:-1])) if len(word) else np.zeros(0, np.int64)
-        if len(first):
-            word, fields = word[first], np.add.reduceat(fields, first, axis=1)
-        out = [(r, np.array([hi - lo], np.int64).tobytes() + word[lo:hi].tobytes() + fields[:, lo:hi].astype(np.int64).tobytes()) for r, lo, hi in cuts(word, word_bits)]
-        return batch(CUT_SCHEMA, part=[r for r, _ in out], data=[d for _, d in out])
-
-    @staticmethod
-    def _merge_words(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        words, fields = [], []
-        for d in parts:
-            n = int(np.frombuffer(d[:8], np.int64)[0])
-            words.append(np.frombuffer(d, U, n, 8))
-            fields.append(np.frombuffer(d, np.int64, 5 * n, 8 + 8 * n).reshape(5, n))
-        word, fields = np.concatenate(words), np.concatenate(fields, axis=1)
-        order = np.argsort(word)
-        word, fields = word[order], fields[:, order]
-        first = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
-        return word[first], np.add.reduceat(fields, first, axis=1)
+                words, fields = (np.concatenate(x, axis=1) for x in zip(*map(_decode, held.pop(r)), strict=True))
+                keys, words, fields = _sum_equal(words, fields, self.level_bits(level), self.hot)
+                if level == self.order:
+                    files.put(f"grams-{r}", _gram_file(keys, fields[0], self.bits))
+                    count = raw = fields[0]
+                else:
+                    files.put(f"nodes{level}-{r}", _node_file(keys, fields))
+                    seen = fields[CONT] > 0  # the others are contexts only
+                    words, count, raw = words[:, seen], fields[CONT, seen], fields[RAW, seen]
+                kinds = [np.count_nonzero(count == c) for c in (1, 2, 3, 4)]
+                stats[level] += [*kinds, len(count) - sum(kinds), len(count), count.sum(), raw.sum()]
+                if level > 1:
+                    below.append(_below(words, count, raw))
+                    size += 2 * len(count)
+                    if size * level >= FLUSH // 2:
+                        yield flush()
+                        size = 0
+            if below:
+                yield flush()
+            if level > 1:
+                yield batch(CUT_SCHEMA, part=[-1], data=[stats.tobytes()])
+            else:
+                names = [f"{k}.{s}" for k in range(self.order + 1) for s in _STAT]
+                yield batch(stat_schema, name=names, value=stats.ravel().tolist())
+            release_memory()
+
+        return run
 
     def reader(self) -> Reader:
         return Reader(self)
 
     def score(self, docs: DataFrame) -> DataFrame:
         """doc_id, n_tokens, n_known, base_score, score of every row of (doc_id, text)."""
-        model = KneserNey(self.uri, self.bits, self.word_bits, self.stats)
+        model = KneserNey(self.uri, self.order, self.bits, self.hot, self.stats)
         schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
         def run(batches):
@@ -233,6 +322,7 @@ class KneserNey:
                     known, base, logp, begins = reader.score(words, sizes)
                     add = lambda x: np.add.reduceat(x, begins)
                     yield batch(schema, doc_id=b.column(0).slice(row, len(sizes)), n_tokens=sizes + 1, n_known=add(known.astype(np.int64)), base_score=add(base), score=add(logp))
+            release_memory()
 
         return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).mapInArrow(run, "doc_id long, n_tokens long, n_known long, base_score double, score double")
 
@@ -241,54 +331,46 @@ class Reader:
     """Worker side: probabilities from the memory-mapped arrays."""
 
     def __init__(self, model: KneserNey):
-        self.files, self.bits, self.word_bits = SharedFiles(model.uri), model.bits, model.word_bits
-        s = model.stats
-        self.discount = np.array([0.0, *_discounts([s[f"b{k}"] for k in (1, 2, 3, 4)])])
-        self.low_discount = np.array([0.0, *_discounts([s[f"c{k}"] for k in (1, 2, 3, 4)])])
-        self.tokens, self.vocabulary, self.bigrams = s["tokens"], s["vocabulary"], s["bigrams"]
-        kinds = np.array([s["c1"], s["c2"], s["c3"] + s["c4"] + s["c5"]])
-        self.low_mass = float((self.low_discount[1:] * kinds).sum())
-        self._words: dict[int, tuple] = {}
-        self._bigrams: dict[int, tuple] = {}
-
-    def _map(self, name: str):
-        try:
-            return self.files.map(name)
-        except FileNotFoundError:
-            return None
-
-    def words(self, word: np.ndarray) -> np.ndarray:
-        """The five numbers of each word of a sorted array, zero for unknown words."""
-        out = np.zeros((5, len(word)), np.int64)
-        for r, lo, hi in cuts(word, self.word_bits):
-            if r not in self._words:
-                raw = self._map(f"words-{r}")
-                n = int(raw[:8].view(np.int64)[0]) if raw is not None else 0
-                self._words[r] = (raw[8 : 8 + 8 * n].view(U), raw[8 + 8 * n : 8 + 16 * n].view(np.int64), raw[8 + 16 * n :].view(np.uint32).reshape(4, n)) if n else None
-            if (x := self._words[r]) is None:
+        self.model, self.files = model, SharedFiles(model.uri)
+        self.discount = {k: np.array([0.0, *_discounts([model.stats[k][f"n{j}"] for j in (1, 2, 3, 4)])]) for k in range(1, model.order + 1)}
+        s = model.stats[1]
+        self.low_mass = float((self.discount[1][1:] * [s["n1"], s["n2"], s["n3"] + s["n4"] + s["more"]]).sum())
+        self._held: dict[str, tuple | None] = {}
+
+    def _file(self, name: str):
+        """The arrays of a part, None if it has no grams."""
+        if name not in self._held:
+            try:
+                raw = self.files.map(name)
+            except FileNotFoundError:
+                self._held[name] = None
+                return None
+            n, m = raw[:16].view(np.int64).tolist()
+            keys, rest = raw[16 : 16 + 8 * n].view(U), raw[16 + 8 * n :]
+            if name.startswith("grams"):
+                self._held[name] = keys, rest[: 8 * m].view(np.int64), rest[8 * m :].view(np.int64)
+            else:
+                self._held[name] = keys, rest[: 48 * m].view(np.int64).reshape(6, m), rest[48 * m :].view(np.uint16 if m <= 1 << 16 else np.uint32)
+        return self._held[name]
+
+    def nodes(self, level: int, keys: np.ndarray) -> np.ndarray:
+        """The six fields of each of the sorted keys, zero for unknown ones."""
+        out = np.zeros((6, len(keys)), np.int64)
+        for r, lo, hi in cuts(keys, self.model.level_bits(level)):
+            if (x := self._file(f"nodes{level}-{r}")) is None:
                 continue
-            at = np.minimum(np.searchsorted(x[0], word[lo:hi]), len(x[0]) - 1)
-            hit = x[0][at] == word[lo:hi]
-            out[0, lo:hi] = np.where(hit, x[1][at], 0)
-            out[1:, lo:hi] = np.where(hit, x[2][:, at], 0)
+            at = np.minimum(np.searchsorted(x[0], keys[lo:hi]), len(x[0]) - 1)
+            out[:, lo:hi] = np.where(x[0][at] == keys[lo:hi], x[1][:, x[2][at]], 0)
         return out
 
-    def bigram_counts(self, keys: np.ndarray) -> np.ndarray:
-        """Counts of a sorted array of bigram keys."""
+    def gram_counts(self, keys: np.ndarray) -> np.ndarray:
+        """Counts of the longest grams with these sorted keys."""
         out = np.zeros(len(keys), np.int64)
         full = (1 << COUNT_BITS) - 1
-        for r, lo, hi in cuts(keys, self.bits):
-            if r not in self._bigrams:
-                raw = self._map(f"bigrams-{r}")
-                if raw is not None:
-                    n, m = raw[:16].view(np.int64).tolist()
-                    at = 16 + 8 * n
-                    raw = raw[16:at].view(U), raw[at : at + 8 * m].view(np.int64), raw[at + 8 * m :].view(np.int64)
-                self._bigrams[r] = raw
-            x = self._bigrams[r]
-            if x is None or not len(x[0]):
+        for r, lo, hi in cuts(keys, self.model.bits):
+            if (x := self._file(f"grams-{r}")) is None:
                 continue
-            low = (keys[lo:hi] << U(self.bits)) >> U(COUNT_BITS)
+            low = keys[lo:hi] << U(self.model.bits) >> U(COUNT_BITS)
             at = np.minimum(np.searchsorted(x[0], low << U(COUNT_BITS)), len(x[0]) - 1)
             found = x[0][at]
             count = np.where(found >> U(COUNT_BITS) == low, (found & U(full)).astype(np.int64), 0)
@@ -299,37 +381,40 @@ class Reader:
 
     def score(self, words: np.ndarray, sizes: np.ndarray):
         """(known, base log10, model log10) of every token, and where each text begins."""
-        before, token, begins = _sequences(words, sizes)
-        distinct, place = np.unique(np.concatenate([token, [START, END]]), return_inverse=True)
-        info = self.words(distinct)
-        starts, ends = int(place[-2]), int(place[-1])
-        place = place[:-2]
-        count = info[0].copy()
-        count[ends] = info[0][starts]  # a text has one start and one end
-        base = np.log10((count + 1) / (self.tokens + self.vocabulary + 1))
-        low = np.full(len(distinct), 1 / (self.vocabulary + 1))
-        if self.bigrams:
-            cont = info[4]
-            low = np.maximum(cont - self.low_discount[np.minimum(cont, 3)], 0) / self.bigrams + self.low_mass / self.bigrams * low
-        back = np.empty(len(token), np.int64)
-        back[1:] = place[:-1]
-        back[begins] = starts
-        total = info[0][back]
-        mass = self.discount[1] * info[1] + self.discount[2] * info[2] + self.discount[3] * info[3]
-        keys = _bigram_keys(before, token, self.bits)
-        order = np.argsort(keys)
-        pair = np.empty(len(keys), np.int64)
-        pair[order] = self.bigram_counts(keys[order])
-        safe = np.maximum(total, 1)
-        high = np.maximum(pair - self.discount[np.minimum(pair, 3)], 0) / safe
-        weight = np.where(total > 0, mass[back] / safe, 1.0)
-        return count[place] > 0, base[place], np.log10(high + weight * low[place]), begins
+        m = self.model
+        padded, at, begins = _padded(words, sizes, m.order)
+        everywhere, tables = np.arange(len(padded)), {}
+        for level in range(1, m.order):
+            keys, place = np.unique(_keys(_grams(padded, everywhere, level), m.level_bits(level), m.hot), return_inverse=True)
+            tables[level] = self.nodes(level, keys), place
+        info, place = tables[1]
+        base = np.log10((info[RAW] + 1) / (m.stats["tokens"] + m.stats["vocabulary"] + 1))
+        low = np.full(info.shape[1], 1 / (m.stats["vocabulary"] + 1))
+        if pairs := m.stats[1]["count"]:
+            cont = info[CONT]
+            low = np.maximum(cont - self.discount[1][np.minimum(cont, 3)], 0) / pairs + self.low_mass / pairs * low
+        known, base, p = (info[RAW] > 0)[place[at]], base[place[at]], low[place[at]]
+        for level in range(2, m.order + 1):
+            d = self.discount[level]
+            context, place = tables[level - 1]
+            place = place[at - 1]
+            mass = (d[1] * context[ONCE] + d[2] * context[TWICE] + d[3] * context[MORE])[place]
+            total = context[TOTAL][place]
+            if level < m.order:
+                count = tables[level][0][CONT][tables[level][1][at]]
+            else:
+                keys = _keys(_grams(padded, at, level), m.bits, m.hot)
+                order, count = np.argsort(keys), np.empty(len(keys), np.int64)
+                count[order] = self.gram_counts(keys[order])
+            safe = np.maximum(total, 1)
+            p = np.maximum(count - d[np.minimum(count, 3)], 0) / safe + np.where(total > 0, mass / safe, 1.0) * p
+        return known, base, np.log10(p), begins
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = id_and_text(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     remainder = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7
-    model = KneserNey.train(docs.where(remainder != 2))
+    model = KneserNey.train(docs.where(remainder != 2), ORDER)
     scored = model.score(docs)
     return scored.select(
         "doc_id", (F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 7 == 2).alias("held_out"), "n_tokens", "n_known",

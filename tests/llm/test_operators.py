@@ -170,47 +170,64 @@ def test_flat_hash_against_a_dictionary():
     assert (table.get(keys) == np.arange(len(keys))).all() and (table.get(keys + 1)[~np.isin(keys + 1, keys)] == -1).all()
 
 
-def test_language_model_against_plain_counts(spark, docs, none):
+@pytest.mark.parametrize("order", [2, 3, 4])
+def test_language_model_against_plain_counts(spark, docs, none, order):
     texts = [(i, t) for i, t in ((r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect())]
     train = docs.select("doc_id", "text").where("doc_id IS NULL OR doc_id <> 7")
-    model = ngram_lm.KneserNey.train(train)
-    seqs = [(i, tokens(t) + [None]) for i, t in texts]
-    uni, big = Counter(), Counter()
+    model = ngram_lm.KneserNey.train(train, order)
+    seqs = [(i, [0] * (order - 1) + tokens(t) + [None]) for i, t in texts]
+    uni, grams = Counter(), {order: Counter()}
     for i, ts in seqs:
         if i != 7:
-            before = 0
-            for w in ts:
-                uni[w] += 1
-                big[before, w] += 1
-                before = w
-    total, kinds, cont = Counter(), defaultdict(lambda: [0, 0, 0]), Counter()
-    for (v, w), n in big.items():
-        total[v] += n
-        kinds[v][min(n, 3) - 1] += 1
-        cont[w] += 1
-    d = (0, *ngram_lm._discounts([sum(x == j for x in big.values()) for j in (1, 2, 3, 4)]))
-    e = (0, *ngram_lm._discounts([sum(x == j for x in cont.values()) for j in (1, 2, 3, 4)]))
-    mass, v_size = sum(e[min(x, 3)] for x in cont.values()), len(uni)
-
-    def p(v, w):
-        low = max(cont[w] - e[min(cont[w], 3)], 0) / len(big) + mass / len(big) / (v_size + 1)
-        if not total[v]:
+            for j in range(order - 1, len(ts)):
+                uni[ts[j]] += 1
+                grams[order][tuple(ts[j - order + 1 : j + 1])] += 1
+    for k in range(order - 1, 0, -1):
+        grams[k] = Counter(g[1:] for g in grams[k + 1])
+    total, kinds, d = Counter(), defaultdict(lambda: [0, 0, 0]), {}
+    for k, found in grams.items():
+        d[k] = (0, *ngram_lm._discounts([sum(x == j for x in found.values()) for j in (1, 2, 3, 4)]))
+        for g, n in found.items():
+            total[g[:-1]] += n
+            kinds[g[:-1]][min(n, 3) - 1] += 1
+
+    def p(context, w):
+        k, low = len(context) + 1, p(context[1:], w) if context else 1 / (len(uni) + 1)
+        if not total[context]:
             return low
-        n = big[v, w]
-        return max(n - d[min(n, 3)], 0) / total[v] + sum(d[j + 1] * kinds[v][j] for j in range(3)) / total[v] * low
+        n = grams[k][(*context, w)]
+        return max(n - d[k][min(n, 3)], 0) / total[context] + sum(d[k][j + 1] * kinds[context][j] for j in range(3)) / total[context] * low
 
-    assert math.isclose(sum(p(b"one", w) for w in uni) + p(b"one", b"?unknown?"), 1)
+    for context in ((0,) * (order - 1), (*[0] * (order - 2), b"one")):
+        assert math.isclose(sum(p(context, w) for w in uni) + p(context, b"?unknown?"), 1)
     got = by_id(model.score(docs.select("doc_id", "text")))
     for i, ts in seqs:
-        want, before = 0.0, 0
-        for w in ts:
-            want += math.log10(p(before, w))
-            before = w
+        real = range(order - 1, len(ts))
+        want = sum(math.log10(p(tuple(ts[j - order + 1 : j]), ts[j])) for j in real)
         assert any(math.isclose(r["score"], want, rel_tol=1e-9) for r in got[i]), i
-        assert got[i][0]["n_tokens"] == len(ts)
-    empty = ngram_lm.KneserNey.train(none.select("doc_id", "text"))
+        base = sum(math.log10((uni[ts[j]] + 1) / (sum(uni.values()) + len(uni) + 1)) for j in real)
+        assert any(math.isclose(r["base_score"], base, rel_tol=1e-9) and r["n_known"] == sum(uni[ts[j]] > 0 for j in real) for r in got[i]), i
+        assert got[i][0]["n_tokens"] == len(real)
+    empty = ngram_lm.KneserNey.train(none.select("doc_id", "text"), order)
     assert empty.score(docs.select("doc_id", "text")).where("score <> 0").count() == 0
-    assert zlib.crc32(b"7") % 7 in range(7)
+    with pytest.raises(ValueError):
+        ngram_lm.KneserNey.train(train, 1)
+
+
+def test_language_model_deals_words_of_a_large_share(spark):
+    rows = [(i, " ".join(["the"] * (i % 40) + [f"w{i % 13}", "the", "of", f"v{i % 7}"])) for i in range(400)]
+    texts = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    hot = ngram_lm._hot_words(texts.select("text"), 3)
+    assert 1 <= len(hot) <= 16
+    words = np.arange(3000, dtype=np.uint64).reshape(3, 1000) * np.uint64(0x9E3779B97F4A7C15)
+    words[1] = hot[0]
+    assert len(np.unique(ngram_lm._keys(words, 6, hot) >> np.uint64(58))) > 32 and len(np.unique(ngram_lm._keys(words, 6, hot[:0]) >> np.uint64(58))) == 1
+    fields = np.random.default_rng(3).integers(0, 1 << 40, (6, 1000))
+    fields[2:] %= 3
+    back = ngram_lm._decode(ngram_lm._encode(words, fields))
+    assert sorted(zip(*np.concatenate([x.astype(object) for x in back]).tolist(), strict=True)) == sorted(zip(*np.concatenate([words.astype(object), fields.astype(object)]).tolist(), strict=True))
+    table, place = ngram_lm._distinct_columns(np.tile(fields[:, :50], 20))
+    assert (table[:, place] == np.tile(fields[:, :50], 20)).all()
 
 
 def test_jaccard_components(docs, none, rows):
