@@ -1,14 +1,14 @@
 """Interpolated modified Kneser-Ney n-gram model of any order over hashed words.
 
-Counting goes from the longest grams to single words, one exchange for each length. Tasks sum equal grams of
-their tokens in arrays and send them as binary cuts (words as numbers into the cut's dictionary, columns
-compressed). The task of a part sums them, keeps the grams as one sorted array and sends on what the shorter
+First all words are counted by hash range, and every word gets a number: its place among the sorted hashes.
+Counting then goes from the longest grams to single words, one exchange for each length. Tasks sum equal grams
+of their tokens in arrays and send them as binary cuts (words as numbers into the cut's sorted dictionary,
+columns compressed). The task of a part sums them, keeps the grams as one sorted array and sends on what the shorter
 grams get from them: its prefix the count, and whether it was 1, 2 or more; its suffix one more different word
 before it. The next exchange adds these up and does the same with the numbers of different words before.
 
 Grams of three words and more are dealt by the words between the first and the last, so that a prefix meets
-most of its grams, and a suffix all of them, in one task. Words of a large share (counted beforehand, a bounded
-list) do not gather theirs: if all words between are such, the last one is added, then the first. Grams of two
+most of its grams, and a suffix all of them, in one task. Words of a large share (a bounded list) do not gather theirs: if all words between are such, the last one is added, then the first. Grams of two
 words are dealt by both, and no word's share of the text decides how much a task gets.
 
 Scoring: workers map the files into memory and look up the sorted hashes of a block of documents.
@@ -20,8 +20,9 @@ token. Probabilities sum to one.
 
 Defined results: null text is empty and scores its end token; a null doc_id counts as training (as
 crc32 of the empty text); without training text every token has probability 1 / (V + 1) with V = 0; an order
-below two is refused. A longest gram is told apart by its part and 40 further bits of its hash (an unknown gram
-is taken for a known one with a chance of the part's grams / 2^40), shorter ones by 64 bits.
+below two is refused. Words are told apart by 64 bits, grams by their part and the bits of their hash that the
+number of distinct counts in the part leaves free of 64, 40 or more with up to 2^24 such counts (an unknown
+gram is taken for a known one with a chance of the part's grams / 2^40 then).
 """
 
 from __future__ import annotations
@@ -30,19 +31,19 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from gridloom.llm.common import SharedFiles, batch, id_and_text, release_memory, workspace
+from gridloom.llm.common import SharedFiles, batch, id_and_text, materialize, release_memory, workspace
 from gridloom.llm.hash_index import CUT_DDL, CUT_SCHEMA, cuts, range_bits
 from gridloom.llm.textkernel import U, column_words, mix
 
 ORDER = 3
-START, END = U(0x6A09E667F3BCC908), U(0xBB67AE8584CAA73B)
+# numbers of tokens that are no words of the vocabulary, those of its words follow
+START, END, UNKNOWN, FIRST = (U(k) for k in range(4))
 #: Words of grams that a task gathers before it sends them.
-FLUSH = 9_000_000
+FLUSH = 10_000_000
 _MIX = U(0x9FB21C651E98DF25)
-COUNT_BITS = 24
-# fields of a gram that is shorter than the longest: as a context, as a gram, as a text
-TOTAL, ONCE, TWICE, MORE, CONT, RAW = range(6)
-_STAT = ("n1", "n2", "n3", "n4", "more", "grams", "count", "raw")
+# fields of a gram that is shorter than the longest: as a context, and the different words before it
+TOTAL, ONCE, TWICE, MORE, CONT = range(5)
+_STAT = ("n1", "n2", "n3", "n4", "more", "grams", "count")
 
 
 def _padded(words: np.ndarray, sizes: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -72,16 +73,14 @@ def _among(values: np.ndarray, sorted_keys: np.ndarray) -> np.ndarray:
 
 
 def _chain(words) -> np.ndarray:
-    found = words[0]
+    found = mix(words[0])
     for w in words[1:]:
         found = mix(found * _MIX + w)
     return found
 
 
 def _keys(words: np.ndarray, bits: int, hot: np.ndarray) -> np.ndarray:
-    """Part number in the top bits, then the low bits of a hash of all words; a single word is its own key."""
-    if len(words) == 1:
-        return words[0]
+    """Part number in the top bits, then the low bits of a hash of all words."""
     lead = whole = _chain(words)
     if len(words) > 2:
         inner = words[1:-1]
@@ -113,11 +112,12 @@ def _encode(words: np.ndarray, fields: np.ndarray) -> bytes:
     """Words as numbers into the cut's own dictionary, sorted, stored by byte planes and compressed."""
     known, place = np.unique(words, return_inverse=True)
     place = place.reshape(words.shape)
+    known = np.diff(known, prepend=U(0))
     order = np.lexsort(place[::-1])
     place = place[:, order].astype(np.uint32)
     place[0] = np.diff(place[0], prepend=np.uint32(0))
     head = np.array([len(known), *words.shape, len(fields)], dtype=np.int64)
-    body = known.tobytes() + b"".join(_planes(p) for p in place) + b"".join(_planes(f[order].astype(np.int64)) for f in fields)
+    body = _planes(known) + b"".join(_planes(p) for p in place) + b"".join(_planes(f[order].astype(np.int64)) for f in fields)
     return head.tobytes() + pa.compress(body, codec="zstd", asbytes=True)
 
 
@@ -125,7 +125,7 @@ def _decode(data) -> tuple[np.ndarray, np.ndarray]:
     n_known, k, n, n_fields = np.frombuffer(data, np.int64, 4).tolist()
     size = 8 * n_known + 4 * k * n + 8 * n_fields * n
     raw = np.frombuffer(pa.decompress(memoryview(data)[32:], decompressed_size=size, codec="zstd"), np.uint8)
-    known, at = raw[: 8 * n_known].view(U), 8 * n_known
+    known, at = np.cumsum(_from_planes(raw[: 8 * n_known], U), dtype=U), 8 * n_known
     place = np.stack([_from_planes(raw[at + 4 * n * j : at + 4 * n * (j + 1)], np.uint32) for j in range(k)])
     place[0] = np.cumsum(place[0], dtype=np.uint32)
     at += 4 * k * n
@@ -137,12 +137,11 @@ def _cut_batch(keys: np.ndarray, words: np.ndarray, fields: np.ndarray, bits: in
     return batch(CUT_SCHEMA, part=[r for r, _ in out], data=[d for _, d in out])
 
 
-def _below(words: np.ndarray, count: np.ndarray, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def _below(words: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """What prefixes and suffixes, one word shorter, get from grams with these counts."""
-    fields = np.zeros((6, 2 * len(count)), np.int64)
+    fields = np.zeros((5, 2 * len(count)), np.int64)
     prefix, suffix = fields[:, : len(count)], fields[:, len(count) :]
-    prefix[TOTAL], prefix[ONCE], prefix[TWICE], prefix[MORE] = count, count == 1, count == 2, count > 2
-    suffix[CONT], suffix[RAW] = 1, raw
+    prefix[TOTAL], prefix[ONCE], prefix[TWICE], prefix[MORE], suffix[CONT] = count, count == 1, count == 2, count > 2, 1
     return np.concatenate([words[:-1], words[1:]], axis=1), fields
 
 
@@ -162,19 +161,12 @@ def _distinct_columns(fields: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return fields[:, first], place
 
 
-def _gram_file(keys: np.ndarray, counts: np.ndarray, bits: int) -> bytes:
-    """Sorted: 40 bits of hash and the count; larger counts in a list of their own."""
-    full = (1 << COUNT_BITS) - 1
-    large = np.flatnonzero(counts >= full)
-    packed = keys << U(bits) >> U(COUNT_BITS) << U(COUNT_BITS) | np.minimum(counts, full).astype(U)
-    return b"".join(x.tobytes() for x in (np.array([len(packed), len(large)]), packed, large, counts[large]))
-
-
-def _node_file(keys: np.ndarray, fields: np.ndarray) -> bytes:
-    """Sorted keys, the distinct columns of fields, and which of them each key has."""
+def _gram_file(keys: np.ndarray, fields: np.ndarray, bits: int) -> bytes:
+    """Sorted: bits of the hash below the part's, and in the lowest bits which of the distinct columns of fields a gram has."""
     table, place = _distinct_columns(fields)
-    kind = np.uint16 if table.shape[1] <= 1 << 16 else np.uint32
-    return b"".join(x.tobytes() for x in (np.array([len(keys), table.shape[1]]), keys, np.ascontiguousarray(table), place.astype(kind)))
+    low = max(1, (table.shape[1] - 1).bit_length())
+    packed = keys << U(bits) >> U(low) << U(low) | place.astype(U)
+    return b"".join(x.tobytes() for x in (np.array([len(packed), low, *table.shape]), packed, np.ascontiguousarray(table)))
 
 
 def _discounts(n: list[int]) -> tuple[float, float, float]:
@@ -187,35 +179,105 @@ def _discounts(n: list[int]) -> tuple[float, float, float]:
     return tuple(min(max(d, 0.0), float(k)) for k, d in enumerate(raw, 1))
 
 
-def _hot_words(texts: DataFrame, log_share: int) -> np.ndarray:
-    """Sorted hashes of all words with a share of 2^-log_share of the tokens or more, 2^(log_share + 1) at most.
+class Vocabulary:
+    """All words of the texts: their numbers, their counts and those with a large share of the tokens."""
 
-    Such a word has half that share in some of the blocks that are counted one by one, and its tokens in those
-    blocks make up half that share of all.
-    """
-    schema = pa.schema([("word", pa.int64()), ("n", pa.int64())])
+    def __init__(self, uri: str, bits: int, offsets: np.ndarray, words: int, hot: np.ndarray):
+        self.uri, self.bits, self.offsets, self.words, self.hot = uri, bits, offsets, words, hot
 
-    def run(batches):
-        held: dict[int, int] = {}
-        tokens = 0
-        for b in batches:
-            for _, words, _ in column_words(b.column(0)):
-                tokens += len(words)
-                word, n = np.unique(words, return_counts=True)
-                many = n << (log_share + 1) >= len(words)
-                for w, x in zip(word[many].view(np.int64).tolist(), n[many].tolist(), strict=True):
-                    held[w] = held.get(w, 0) + x
-        yield batch(schema, word=[None, *held], n=[tokens, *held.values()])
+    @classmethod
+    def build(cls, texts: DataFrame, uri: str, bits: int, log_share: int) -> Vocabulary:
+        """Hot: a share of 2^-log_share of all words or more, 2^log_share words at most."""
+        schema = pa.schema([("part", pa.int32()), ("rank", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
+
+        def send(batches):
+            held, size = [], 0
+
+            def flush():
+                word, n = (np.concatenate(x) for x in zip(*held, strict=True))
+                held.clear()
+                order = np.argsort(word)
+                word, n = word[order], n[order]
+                first = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
+                return word[first], np.add.reduceat(n, first)
 
-    counted = texts.mapInArrow(run, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    total = counted.where("word IS NULL").withColumnRenamed("n", "total").select("total")
-    found = counted.where("word IS NOT NULL").join(F.broadcast(total), F.expr(f"n * {1 << (log_share + 1)} >= total"))
-    return np.sort(np.array([r["word"] for r in found.select("word").collect()], np.int64).view(U))
+            def cut():
+                word, n = flush()
+                return _cut_batch(word, word[None], n[None], bits)
+
+            for b in batches:
+                for _, words, _ in column_words(b.column(0)):
+                    if len(words):
+                        held.append(np.unique(words, return_counts=True))
+                        size += len(held[-1][0])
+                    if size >= FLUSH // 4:
+                        held.append(flush())
+                        size = len(held[0][0])
+                        if size >= FLUSH // 8:
+                            yield cut()
+                            size = 0
+            if held:
+                yield cut()
+            release_memory()
+
+        def merge(batches):
+            held: dict[int, list] = {}
+            for b in batches:
+                for r, d in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                    held.setdefault(r, []).append(d.as_buffer().to_pybytes())
+            files = SharedFiles(uri)
+            for r in list(held):
+                words, n = (np.concatenate(x, axis=1) for x in zip(*map(_decode, held.pop(r)), strict=True))
+                order = np.argsort(words[0])
+                word, n = words[0, order], n[0, order]
+                first = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
+                word, n = word[first], np.add.reduceat(n, first)
+                table, place = _distinct_columns(n[None])
+                kind = np.uint16 if table.shape[1] <= 1 << 16 else np.uint32
+                files.put(f"vocabulary-{r}", b"".join(x.tobytes() for x in (np.array([len(word), table.shape[1]]), word, np.ascontiguousarray(table), place.astype(kind))))
+                total = int(n.sum())
+                many = np.flatnonzero(n >= total / (1 << log_share))
+                # first the range itself, then its words that can have the share of the whole
+                yield batch(schema, part=[r] * (1 + len(many)), rank=[None, *many.tolist()], n=[len(word), *n[many].tolist()], total=[total] * (1 + len(many)))
+            release_memory()
+
+        dealt = texts.mapInArrow(send, CUT_DDL).repartition(1 << max(0, bits - 1), "part")
+        found = materialize(dealt.mapInArrow(merge, "part int, rank long, n long, total long"), f"{uri}-ranges")
+        sizes = np.zeros(1 << bits, np.int64)
+        words = 0
+        for r in found.where("rank IS NULL").collect():
+            sizes[r["part"]] = r["n"]
+            words += r["total"]
+        offsets = np.cumsum(sizes) - sizes + int(FIRST)
+        hot = [int(offsets[r["part"]]) + r["rank"] for r in found.where(F.expr(f"rank IS NOT NULL AND n >= {words} / {1 << log_share}")).collect()]
+        return cls(uri, bits, offsets, words, np.sort(np.array(hot, dtype=U)))
+
+    def lookup(self, hashes: np.ndarray, files: SharedFiles, held: dict) -> tuple[np.ndarray, np.ndarray]:
+        """Number and count of each word."""
+        distinct, place = np.unique(hashes, return_inverse=True)
+        number, count = np.full(len(distinct), UNKNOWN), np.zeros(len(distinct), np.int64)
+        for r, lo, hi in cuts(distinct, self.bits):
+            if r not in held:
+                try:
+                    raw = files.map(f"vocabulary-{r}")
+                except FileNotFoundError:
+                    held[r] = None
+                    continue
+                n, m = raw[:16].view(np.int64).tolist()
+                at = 16 + 8 * n
+                held[r] = raw[16:at].view(U), raw[at : at + 8 * m].view(np.int64), raw[at + 8 * m :].view(np.uint16 if m <= 1 << 16 else np.uint32)
+            if (x := held[r]) is None:
+                continue
+            at = np.minimum(np.searchsorted(x[0], distinct[lo:hi]), len(x[0]) - 1)
+            hit = x[0][at] == distinct[lo:hi]
+            number[lo:hi] = np.where(hit, at.astype(U) + U(self.offsets[r]), UNKNOWN)
+            count[lo:hi] = np.where(hit, x[1][x[2][at]], 0)
+        return number[place], count[place]
 
 
 class KneserNey:
-    def __init__(self, uri: str, order: int, bits: int, hot: np.ndarray, stats: dict):
-        self.uri, self.order, self.bits, self.hot, self.stats = uri, order, bits, hot, stats
+    def __init__(self, uri: str, order: int, bits: int, vocabulary: Vocabulary, stats: dict):
+        self.uri, self.order, self.bits, self.vocabulary, self.hot, self.stats = uri, order, bits, vocabulary, vocabulary.hot, stats
 
     def level_bits(self, level: int) -> int:
         return self.bits if level > 1 else self.bits - 2
@@ -227,19 +289,20 @@ class KneserNey:
             raise ValueError(f"order must be 2 at least, not {order}")
         bits = range_bits(docs)
         texts = docs.select(F.coalesce(F.col("text"), F.lit("")).alias("text"))
-        hot = _hot_words(texts, min(bits + 1, 16)) if order > 2 else np.zeros(0, U)
-        model = cls(workspace(docs.sparkSession, "ngram-model"), order, bits, hot, {})
+        uri = workspace(docs.sparkSession, "ngram-model")
+        model = cls(uri, order, bits, Vocabulary.build(texts, uri, bits - 2, min(bits + 1, 16)), {})
         rows = texts.mapInArrow(model._send, CUT_DDL)
         for level in range(order, 0, -1):
             dealt = rows.repartition(1 << max(0, model.level_bits(level) - 1), "part")
             rows = dealt.mapInArrow(model._merge(level), CUT_DDL if level > 1 else "name string, value long")
         found = {r["name"]: int(r["v"]) for r in rows.groupBy("name").agg(F.sum("value").alias("v")).collect()}
         stats = {level: {s: found.get(f"{level}.{s}", 0) for s in _STAT} for level in range(1, order + 1)}
-        stats["tokens"], stats["vocabulary"] = stats[1]["raw"], stats[1]["grams"]
-        return cls(model.uri, order, bits, hot, stats)
+        stats["tokens"], stats["vocabulary"] = stats[order]["count"], stats[1]["grams"]
+        return cls(uri, order, bits, model.vocabulary, stats)
 
     def _send(self, batches):
         held, size, least = [], 0, FLUSH // self.order
+        files, ranges = SharedFiles(self.uri), {}
 
         def flush():
             words = np.concatenate(held, axis=1)
@@ -248,7 +311,7 @@ class KneserNey:
 
         for b in batches:
             for _, words, sizes in column_words(b.column(0)):
-                padded, at, _ = _padded(words, sizes, self.order)
+                padded, at, _ = _padded(self.vocabulary.lookup(words, files, ranges)[0], sizes, self.order)
                 held.append(_grams(padded, at, self.order))
                 size += len(at)
                 if size >= least:
@@ -281,17 +344,15 @@ class KneserNey:
             for r in list(held):
                 words, fields = (np.concatenate(x, axis=1) for x in zip(*map(_decode, held.pop(r)), strict=True))
                 keys, words, fields = _sum_equal(words, fields, self.level_bits(level), self.hot)
-                if level == self.order:
-                    files.put(f"grams-{r}", _gram_file(keys, fields[0], self.bits))
-                    count = raw = fields[0]
-                else:
-                    files.put(f"nodes{level}-{r}", _node_file(keys, fields))
+                files.put(f"grams{level}-{r}", _gram_file(keys, fields, self.level_bits(level)))
+                count = fields[0]
+                if level < self.order:
                     seen = fields[CONT] > 0  # the others are contexts only
-                    words, count, raw = words[:, seen], fields[CONT, seen], fields[RAW, seen]
+                    words, count = words[:, seen], fields[CONT, seen]
                 kinds = [np.count_nonzero(count == c) for c in (1, 2, 3, 4)]
-                stats[level] += [*kinds, len(count) - sum(kinds), len(count), count.sum(), raw.sum()]
+                stats[level] += [*kinds, len(count) - sum(kinds), len(count), count.sum()]
                 if level > 1:
-                    below.append(_below(words, count, raw))
+                    below.append(_below(words, count))
                     size += 2 * len(count)
                     if size * level >= FLUSH // 2:
                         yield flush()
@@ -312,7 +373,7 @@ class KneserNey:
 
     def score(self, docs: DataFrame) -> DataFrame:
         """doc_id, n_tokens, n_known, base_score, score of every row of (doc_id, text)."""
-        model = KneserNey(self.uri, self.order, self.bits, self.hot, self.stats)
+        model = KneserNey(self.uri, self.order, self.bits, self.vocabulary, self.stats)
         schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
         def run(batches):
@@ -335,65 +396,54 @@ class Reader:
         self.discount = {k: np.array([0.0, *_discounts([model.stats[k][f"n{j}"] for j in (1, 2, 3, 4)])]) for k in range(1, model.order + 1)}
         s = model.stats[1]
         self.low_mass = float((self.discount[1][1:] * [s["n1"], s["n2"], s["n3"] + s["n4"] + s["more"]]).sum())
-        self._held: dict[str, tuple | None] = {}
+        self._held: dict[tuple[int, int], tuple | None] = {}
+        self._ranges: dict[int, tuple | None] = {}
 
-    def _file(self, name: str):
-        """The arrays of a part, None if it has no grams."""
-        if name not in self._held:
+    def _file(self, level: int, part: int):
+        """The packed grams, the bits of the column number and the columns of a part; None if it has no grams."""
+        if (level, part) not in self._held:
             try:
-                raw = self.files.map(name)
+                raw = self.files.map(f"grams{level}-{part}")
             except FileNotFoundError:
-                self._held[name] = None
+                self._held[level, part] = None
                 return None
-            n, m = raw[:16].view(np.int64).tolist()
-            keys, rest = raw[16 : 16 + 8 * n].view(U), raw[16 + 8 * n :]
-            if name.startswith("grams"):
-                self._held[name] = keys, rest[: 8 * m].view(np.int64), rest[8 * m :].view(np.int64)
-            else:
-                self._held[name] = keys, rest[: 48 * m].view(np.int64).reshape(6, m), rest[48 * m :].view(np.uint16 if m <= 1 << 16 else np.uint32)
-        return self._held[name]
-
-    def nodes(self, level: int, keys: np.ndarray) -> np.ndarray:
-        """The six fields of each of the sorted keys, zero for unknown ones."""
-        out = np.zeros((6, len(keys)), np.int64)
-        for r, lo, hi in cuts(keys, self.model.level_bits(level)):
-            if (x := self._file(f"nodes{level}-{r}")) is None:
-                continue
-            at = np.minimum(np.searchsorted(x[0], keys[lo:hi]), len(x[0]) - 1)
-            out[:, lo:hi] = np.where(x[0][at] == keys[lo:hi], x[1][:, x[2][at]], 0)
-        return out
-
-    def gram_counts(self, keys: np.ndarray) -> np.ndarray:
-        """Counts of the longest grams with these sorted keys."""
-        out = np.zeros(len(keys), np.int64)
-        full = (1 << COUNT_BITS) - 1
-        for r, lo, hi in cuts(keys, self.model.bits):
-            if (x := self._file(f"grams-{r}")) is None:
+            n, low, height, width = raw[:32].view(np.int64).tolist()
+            at = 32 + 8 * n
+            self._held[level, part] = raw[32:at].view(U), low, raw[at:].view(np.int64).reshape(height, width)
+        return self._held[level, part]
+
+    def grams(self, level: int, keys: np.ndarray) -> np.ndarray:
+        """The fields (the longest grams have one, their count) of each of the sorted keys, zero for unknown ones."""
+        bits = self.model.level_bits(level)
+        out = np.zeros((1 if level == self.model.order else 5, len(keys)), np.int64)
+        for r, lo, hi in cuts(keys, bits):
+            if (x := self._file(level, r)) is None:
                 continue
-            low = keys[lo:hi] << U(self.model.bits) >> U(COUNT_BITS)
-            at = np.minimum(np.searchsorted(x[0], low << U(COUNT_BITS)), len(x[0]) - 1)
-            found = x[0][at]
-            count = np.where(found >> U(COUNT_BITS) == low, (found & U(full)).astype(np.int64), 0)
-            for k in np.flatnonzero(count == full).tolist():
-                count[k] = x[2][np.searchsorted(x[1], at[k])]
-            out[lo:hi] = count
+            packed, low, table = x
+            want = keys[lo:hi] << U(bits) >> U(low)
+            found = packed[np.minimum(np.searchsorted(packed, want << U(low)), len(packed) - 1)]
+            hit = found >> U(low) == want
+            out[:, lo:hi] = np.where(hit, table[:, np.where(hit, found & U((1 << low) - 1), U(0)).astype(np.int64)], 0)
         return out
 
     def score(self, words: np.ndarray, sizes: np.ndarray):
         """(known, base log10, model log10) of every token, and where each text begins."""
         m = self.model
-        padded, at, begins = _padded(words, sizes, m.order)
+        numbers, raw = m.vocabulary.lookup(words, self.files, self._ranges)
+        padded, at, begins = _padded(numbers, sizes, m.order)
+        c = np.full(len(at), m.stats["tokens"] - m.vocabulary.words)  # the end's count: one for each text
+        c[padded[at] != END] = raw
+        base = np.log10((c + 1) / (m.stats["tokens"] + m.stats["vocabulary"] + 1))
         everywhere, tables = np.arange(len(padded)), {}
         for level in range(1, m.order):
             keys, place = np.unique(_keys(_grams(padded, everywhere, level), m.level_bits(level), m.hot), return_inverse=True)
-            tables[level] = self.nodes(level, keys), place
+            tables[level] = self.grams(level, keys), place
         info, place = tables[1]
-        base = np.log10((info[RAW] + 1) / (m.stats["tokens"] + m.stats["vocabulary"] + 1))
         low = np.full(info.shape[1], 1 / (m.stats["vocabulary"] + 1))
         if pairs := m.stats[1]["count"]:
             cont = info[CONT]
             low = np.maximum(cont - self.discount[1][np.minimum(cont, 3)], 0) / pairs + self.low_mass / pairs * low
-        known, base, p = (info[RAW] > 0)[place[at]], base[place[at]], low[place[at]]
+        p = low[place[at]]
         for level in range(2, m.order + 1):
             d = self.discount[level]
             context, place = tables[level - 1]
@@ -405,10 +455,10 @@ class Reader:
             else:
                 keys = _keys(_grams(padded, at, level), m.bits, m.hot)
                 order, count = np.argsort(keys), np.empty(len(keys), np.int64)
-                count[order] = self.gram_counts(keys[order])
+                count[order] = self.grams(level, keys[order])[0]
             safe = np.maximum(total, 1)
             p = np.maximum(count - d[np.minimum(count, 3)], 0) / safe + np.where(total > 0, mass / safe, 1.0) * p
-        return known, base, np.log10(p), begins
+        return c > 0, base, np.log10(p), begins
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -217,12 +217,15 @@ def test_language_model_against_plain_counts(spark, docs, none, order):
 def test_language_model_deals_words_of_a_large_share(spark):
     rows = [(i, " ".join(["the"] * (i % 40) + [f"w{i % 13}", "the", "of", f"v{i % 7}"])) for i in range(400)]
     texts = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
-    hot = ngram_lm._hot_words(texts.select("text"), 3)
-    assert 1 <= len(hot) <= 16
+    vocabulary = ngram_lm.Vocabulary.build(texts.select("text"), ngram_lm.workspace(spark, "words"), 4, 3)
+    hot = vocabulary.hot
+    assert len(hot) == 1 and vocabulary.words == sum(len(t.split()) for _, t in rows)
+    found = vocabulary.lookup(ngram_lm.column_words(pa.array(["the of w3 nowhere"])).__next__()[1], ngram_lm.SharedFiles(vocabulary.uri), {})
+    assert found[0][0] == hot[0] and found[0][3] == ngram_lm.UNKNOWN and found[1].tolist() == [sum(t.split().count(w) for _, t in rows) for w in ("the", "of", "w3", "nowhere")]
     words = np.arange(3000, dtype=np.uint64).reshape(3, 1000) * np.uint64(0x9E3779B97F4A7C15)
     words[1] = hot[0]
     assert len(np.unique(ngram_lm._keys(words, 6, hot) >> np.uint64(58))) > 32 and len(np.unique(ngram_lm._keys(words, 6, hot[:0]) >> np.uint64(58))) == 1
-    fields = np.random.default_rng(3).integers(0, 1 << 40, (6, 1000))
+    fields = np.random.default_rng(3).integers(0, 1 << 40, (5, 1000))
     fields[2:] %= 3
     back = ngram_lm._decode(ngram_lm._encode(words, fields))
     assert sorted(zip(*np.concatenate([x.astype(object) for x in back]).tolist(), strict=True)) == sorted(zip(*np.concatenate([words.astype(object), fields.astype(object)]).tolist(), strict=True))
