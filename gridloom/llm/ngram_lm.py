@@ -1,6 +1,7 @@
 """Interpolated modified Kneser-Ney n-gram model of any order over hashed words.
 
-First all words are counted by hash range, and every word gets a number: its place among the sorted hashes.
+First all words are counted by hash range, and every word gets a number: its place among the sorted hashes,
+behind the most frequent words, which have the least numbers, so that cuts compress well.
 Counting then goes from the longest grams to single words, one exchange for each length. Tasks sum equal grams
 of their tokens in arrays and send them as binary cuts (words as numbers into the cut's sorted dictionary,
 columns compressed). The task of a part sums them, keeps the grams as one sorted array and sends on what the shorter
@@ -182,12 +183,19 @@ def _discounts(n: list[int]) -> tuple[float, float, float]:
 class Vocabulary:
     """All words of the texts: their numbers, their counts and those with a large share of the tokens."""
 
-    def __init__(self, uri: str, bits: int, offsets: np.ndarray, words: int, hot: np.ndarray):
-        self.uri, self.bits, self.offsets, self.words, self.hot = uri, bits, offsets, words, hot
+    #: Words with a share of 2^-FREQUENT or more come first, the most frequent before others.
+    FREQUENT = 12
+
+    def __init__(self, uri: str, bits: int, offsets: np.ndarray, words: int, frequent: np.ndarray, n_hot: int):
+        """frequent: the places, among all sorted hashes, of the words that come first, in their order."""
+        self.uri, self.bits, self.offsets, self.words, self.n_frequent = uri, bits, offsets, words, len(frequent)
+        self.rank = np.argsort(frequent)
+        self.frequent, self.hot = frequent[self.rank], np.arange(n_hot).astype(U) + FIRST
 
     @classmethod
     def build(cls, texts: DataFrame, uri: str, bits: int, log_share: int) -> Vocabulary:
         """Hot: a share of 2^-log_share of all words or more, 2^log_share words at most."""
+        least = max(log_share, cls.FREQUENT)
         schema = pa.schema([("part", pa.int32()), ("rank", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
 
         def send(batches):
@@ -236,7 +244,7 @@ class Vocabulary:
                 kind = np.uint16 if table.shape[1] <= 1 << 16 else np.uint32
                 files.put(f"vocabulary-{r}", b"".join(x.tobytes() for x in (np.array([len(word), table.shape[1]]), word, np.ascontiguousarray(table), place.astype(kind))))
                 total = int(n.sum())
-                many = np.flatnonzero(n >= total / (1 << log_share))
+                many = np.flatnonzero(n >= total / (1 << least))
                 # first the range itself, then its words that can have the share of the whole
                 yield batch(schema, part=[r] * (1 + len(many)), rank=[None, *many.tolist()], n=[len(word), *n[many].tolist()], total=[total] * (1 + len(many)))
             release_memory()
@@ -248,9 +256,17 @@ class Vocabulary:
         for r in found.where("rank IS NULL").collect():
             sizes[r["part"]] = r["n"]
             words += r["total"]
-        offsets = np.cumsum(sizes) - sizes + int(FIRST)
-        hot = [int(offsets[r["part"]]) + r["rank"] for r in found.where(F.expr(f"rank IS NOT NULL AND n >= {words} / {1 << log_share}")).collect()]
-        return cls(uri, bits, offsets, words, np.sort(np.array(hot, dtype=U)))
+        offsets = np.cumsum(sizes) - sizes
+        most = found.where(F.expr(f"rank IS NOT NULL AND n >= {words} / {1 << least}")).collect()
+        most = sorted((-r["n"], int(offsets[r["part"]]) + r["rank"]) for r in most)
+        return cls(uri, bits, offsets, words, np.array([place for _, place in most], np.int64), sum(-n << log_share >= words for n, _ in most))
+
+    def _numbers(self, places: np.ndarray) -> np.ndarray:
+        number = places + self.n_frequent
+        if self.n_frequent:
+            at = np.minimum(np.searchsorted(self.frequent, places), self.n_frequent - 1)
+            number = np.where(self.frequent[at] == places, self.rank[at], number)
+        return number.astype(U) + FIRST
 
     def lookup(self, hashes: np.ndarray, files: SharedFiles, held: dict) -> tuple[np.ndarray, np.ndarray]:
         """Number and count of each word."""
@@ -270,7 +286,7 @@ class Vocabulary:
                 continue
             at = np.minimum(np.searchsorted(x[0], distinct[lo:hi]), len(x[0]) - 1)
             hit = x[0][at] == distinct[lo:hi]
-            number[lo:hi] = np.where(hit, at.astype(U) + U(self.offsets[r]), UNKNOWN)
+            number[lo:hi] = np.where(hit, self._numbers(at + self.offsets[r]), UNKNOWN)
             count[lo:hi] = np.where(hit, x[1][x[2][at]], 0)
         return number[place], count[place]
 
