@@ -45,6 +45,12 @@ def materialize(df: DataFrame, path: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def run_tasks(df: DataFrame) -> None:
+    """Runs all tasks of a frame whose rows nobody reads: they write shared files. No table is written, so on a
+    mounted folder Hadoop starts no process (chmod) for each of its files."""
+    df.write.format("noop").mode("overwrite").save()
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 

@@ -13,7 +13,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from gridloom.llm.common import SharedFiles, batch, workspace
+from gridloom.llm.common import SharedFiles, batch, release_memory, run_tasks, workspace
 from gridloom.llm.textkernel import U
 
 #: Hashes that a task gathers before it sends its cuts.
@@ -84,6 +84,7 @@ class SharedHashes:
                         size = 0
             if size:
                 yield flush()
+            release_memory()
 
         schema = pa.schema([("part", pa.int32()), ("shared", pa.int64())])
 
@@ -103,9 +104,10 @@ class SharedHashes:
                 files.put(f"range-{r}", keys.tobytes() + np.minimum(counts, 0xFFFFFFFF).astype(np.uint32).tobytes())
                 done.append((r, len(keys)))
             yield batch(schema, part=[r for r, _ in done], shared=[n for _, n in done])
+            release_memory()
 
         sent = docs.mapInArrow(send, CUT_DDL).repartition(1 << max(0, bits - 1), "part")
-        sent.mapInArrow(merge, "part int, shared long").write.mode("overwrite").parquet(f"{uri}/built")
+        run_tasks(sent.mapInArrow(merge, "part int, shared long"))
         return cls(uri, bits)
 
     def reader(self) -> HashReader:
