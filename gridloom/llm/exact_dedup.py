@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from gridloom.llm.common import SharedFiles, batch, id_and_text, materialize, shuffle_partitions, workspace
+from gridloom.llm.common import SharedFiles, batch, id_and_text, materialize, run_tasks, shuffle_partitions, workspace
 from gridloom.llm.textkernel import U, mix
 
 GAMMA = 1.6
@@ -152,7 +152,7 @@ class DigestIndex:
         # the shard's number as workers compute it: the digest's last eight bytes modulo the shards
         shard = F.expr(f"cast(cast(conv(hex(substring(digest, 25, 8)), 16, 10) AS decimal(20, 0)) % {shards} AS int)")
         dealt = groups.select("digest", "winner", "n").repartition(shards, shard)
-        dealt.mapInArrow(run, "shard int, keys long").write.mode("overwrite").parquet(f"{uri}/built")
+        run_tasks(dealt.mapInArrow(run, "shard int, keys long"))
         return cls(uri, shards)
 
     def lookup(self, digests: DataFrame) -> DataFrame:
