@@ -8,7 +8,8 @@ records again. Also here: a source that reads .warc / .warc.gz files and a sink
 gzip member per record.
 
 Defined results: a null page is an empty payload; a null url gives records without a target URI;
-rows equal in id, url and page give equal records; texts are never cut.
+rows equal in id, url and page give equal records; texts are never cut; an empty table gives no records and no
+files; line breaks in a header's value are written as a space.
 """
 
 from __future__ import annotations
@@ -30,7 +31,10 @@ from gridloom.llm.html_extraction import block_texts, parse
 _SPACE_ID = uuid.uuid5(uuid.NAMESPACE_URL, "urn:gridloom:warc-records")
 _LINK = re.compile(r"""<(a|img|link|script|iframe)\b(?:[^>"']|"[^"]*"|'[^']*')*?\b(?:href|src)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 _TITLE = re.compile(r"<title\b[^>]*>(.*?)</title\s*>", re.I | re.S)
+_BREAK = re.compile(r"[\r\n]+")
 VERSION = "WARC/1.1"
+#: Bytes after which a task of the sink begins its next file.
+FILE_BYTES = 64 << 20
 CAPTURED = "2024-01-01T00:00:00Z"
 
 RECORD = pa.schema(
@@ -145,7 +149,7 @@ def derivatives(records: DataFrame) -> DataFrame:
 
 
 def to_bytes(record: dict) -> bytes:
-    head = "".join(f"{k}: {v}\r\n" for k, v in record["headers"])
+    head = "".join(f"{k}: {_BREAK.sub(' ', v)}\r\n" for k, v in record["headers"])
     return f"{VERSION}\r\n{head}\r\n".encode() + record["block"] + b"\r\n\r\n"
 
 
@@ -169,21 +173,29 @@ def from_bytes(data: bytes):
 
 
 def write_warc(records: DataFrame, uri: str) -> DataFrame:
-    """Writes a .warc.gz file per partition, a gzip member per record; returns (file, records)."""
+    """Writes .warc.gz files, a gzip member per record, a new one after FILE_BYTES; returns (file, records)."""
     schema = pa.schema([("file", pa.string()), ("records", pa.int64())])
 
     def run(batches):
         from pyspark import TaskContext
 
-        files, n, out = SharedFiles(uri), 0, []
-        for b in batches:
-            for x in b.to_pylist():
-                out.append(gzip.compress(to_bytes(x), mtime=0))
-                n += 1
-        if n:
-            name = f"part-{TaskContext.get().partitionId():06d}.warc.gz"
+        files, part, number, out, size = SharedFiles(uri), TaskContext.get().partitionId(), 0, [], 0
+
+        def put():
+            name = f"part-{part:06d}-{number:05d}.warc.gz"
             files.put(name, b"".join(out))
-            yield batch(schema, file=[name], records=[n])
+            return batch(schema, file=[name], records=[len(out)])
+
+        for b in batches:
+            for at in range(0, b.num_rows, 256):
+                for x in b.slice(at, 256).to_pylist():
+                    out.append(gzip.compress(to_bytes(x), mtime=0))
+                    size += len(out[-1])
+                    if size >= FILE_BYTES:
+                        yield put()
+                        number, out, size = number + 1, [], 0
+        if out:
+            yield put()
 
     return records.select(*RECORD.names).mapInArrow(run, "file string, records long")
 
