@@ -3,7 +3,8 @@ import pytest
 
 from gridloom.operators import seed_join as seeds, tile_join as tiles
 from gridloom.operators.kernels import PackedTree, strip_pairs
-from gridloom.operators.level_join import level_join
+from gridloom.operators.level_join import level_join, within_distance
+from gridloom.operators.predicates import Contains, Inside
 from tests.test_spatial import boxes, pairs, random_boxes
 
 
@@ -33,3 +34,16 @@ def test_groups_are_streams_and_pairs_need_no_exchange(spark):
         assert pairs(join) == overlapping(*rows)
     plan = tiles.tile_join(a, b)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and "HashAggregate" not in plan
+
+
+def test_containment_needs_no_second_step(spark):
+    edge = [(9000, 0, 0, (1 << 20) - 1, (1 << 20) - 1), (9001, 7, 7, 7, 7), (9002, 7, 7, 9, 9)]
+    rows = [random_boxes(400, s) + edge for s in (7, 8)]
+    a, b = (boxes(spark, r) for r in rows)
+    inside = lambda p, q: q[1] <= p[1] and p[3] <= q[3] and q[2] <= p[2] and p[4] <= q[4]
+    for predicate, test in ((Inside(), inside), (Contains(), lambda p, q: inside(q, p))):
+        want = {(p[0], q[0]) for p in rows[0] for q in rows[1] if test(p, q)}
+        got = within_distance(a, b, predicate, part_rows=60)
+        assert pairs(got) == want and len(want) > 400
+        assert "Join" not in got._jdf.queryExecution().executedPlan().toString()  # overlapping pairs are not looked up again
+        assert pairs(within_distance(a, b, predicate, strategy="ancestor")) == want
