@@ -47,3 +47,18 @@ def test_containment_needs_no_second_step(spark):
         assert pairs(got) == want and len(want) > 400
         assert "Join" not in got._jdf.queryExecution().executedPlan().toString()  # overlapping pairs are not looked up again
         assert pairs(within_distance(a, b, predicate, strategy="ancestor")) == want
+
+
+def test_crowded_groups_are_cut_by_place(spark):
+    edge = [(9000, 0, 0, (1 << 20) - 1, (1 << 20) - 1), (9001, 7, 7, 7, 7), (9002, 7, 7, 9, 9)]
+    rows = [random_boxes(600, s, big=0.01) + edge for s in (9, 10)]
+    a, b = (boxes(spark, r) for r in rows)
+    assigned = seeds.seed_assign(a, seeds.seed_centres(a, 4))
+    cut = seeds.seed_cut(assigned, 20)
+    assert cut.count() == 603
+    copies = seeds.seed_replicate(b, seeds.seed_mbrs(cut))
+    assert copies.count() < 5 * 603  # sent to all cuts, each row would come some 30 times
+    for join in (seeds.seed_join(a, b, partitions=4, rounds=2, max_rows_per_partition=20), seeds.seed_join(a, b, partitions=4, local="nested"), tiles.tile_join(a, b, tiles=8, partitions=10, local="sql"), tiles.tile_join(a, b, tiles=8, partitions=10, local="sql", dedup="hash")):
+        assert pairs(join) == overlapping(*rows)
+    plan = tiles.tile_join(a, b, tiles=8, partitions=10, local="sql")._jdf.queryExecution().executedPlan().toString()
+    assert "cx" in plan  # place alone would test all rows of a place against each other
