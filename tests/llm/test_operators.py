@@ -158,6 +158,27 @@ def test_speculation_equals_exact_merging(rows):
     assert [ids for _, ids in tool.encode(odd)] == [library.encode(t, add_special_tokens=False).ids for t in odd]
 
 
+def test_blocks_of_texts_are_put_together_from_kept_runs():
+    import pyarrow as pa
+
+    library, tool = _library(), bpe_codec.SpeculativeBPE(bpe.load(bpe.read_spec()))
+    odd = ["", *_odd_texts(200, 8), "", "plain words, twice plain", " begins with a space", "<|endoftext|>", "a<|endoftext|> b", "\u00e9" * 400]
+    for texts in (odd, [""], ["<|endoftext|>"], odd[::-1]):
+        count, ids, written, spelled = tool.encode_block(pa.array(texts))
+        want = [library.encode(t, add_special_tokens=False).ids for t in texts]
+        assert count.tolist() == [len(w) for w in want] and ids.tolist() == [i for w in want for i in w]
+        assert [bytes(x).decode() for x in written] == [",".join(map(str, w)) for w in want]
+        assert [bytes(x) for x in spelled] == [t.encode() for t in texts]
+    assert list(tool.encode([])) == []
+    rng = random.Random(3)
+    many = sorted({"".join(rng.choice("abcdefghij") for _ in range(7)) for _ in range(110_000)})
+    before = tool.stats["words"]
+    for _ in range(2):  # what 105,000 words or more took to learn is not thrown away
+        assert len(many) > 105_000 and sum(len(i) for _, i in tool.encode([" " + " ".join(many)])) > 0
+        tool.encode_block(pa.array(["short"]))
+    assert tool.stats["words"] - before < len(many) + 10
+
+
 def test_flat_hash_against_a_dictionary():
     from gridloom.llm.flat_hash import FlatHash
 
