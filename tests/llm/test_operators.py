@@ -367,6 +367,25 @@ def test_common_interval_of_any_functions():
     assert not substring_dedup.common_interval([pair[0], (2, 0, 40, 99, 25, 40, 60)], 46, 2)
 
 
+def test_substring_dedup_keeps_windows_apart_and_verifies_by_sets():
+    # function 0 at place 3 and function 1 at place 0, all else equal
+    pair = np.array([(0, 3, 20, 60, 3, 20, 60), (1, 0, 20, 60, 3, 20, 60)], np.int64).T
+    assert substring_dedup.distinct_windows(np.concatenate([pair, pair], axis=1)).shape[1] == 2
+    # passages against their definition, with and without shingles that occur twice
+    rng, found = np.random.default_rng(5), 0
+    for k in range(200):
+        a = rng.integers(0, 30 if k % 2 else 10**9, rng.integers(0, 200)).astype(np.uint64)
+        cut = rng.integers(0, len(a) + 1)
+        b = np.concatenate([a[cut:], a[:cut]])
+        b[rng.random(len(b)) < 0.04] = 10**10
+        for lo, hi, s, e in substring_dedup.verified(a, b, 20):
+            x, y = set(a[lo:hi].tolist()), set(b[s:e].tolist())
+            assert hi - lo >= 20 and e - s >= 20 and 100 * len(x & y) >= 80 * len(x | y)
+            found += 1
+    assert found > 100
+
+
+
 def test_compact_windows_cover_every_subsequence():
     import numpy as np
 
