@@ -353,6 +353,71 @@ def test_recall_of_near_copies_among_frequent_lines(spark):
     assert not any(got[1000 + i]["repeated"] for i in range(40))
 
 
+def test_substring_dedup_compares_all_members_of_a_group(spark):
+    # near copies among texts that share their minima with many; brute force over all windows gives the result
+    rng, sd, least = random.Random(21), substring_dedup, substring_dedup.MIN_WORDS - substring_dedup.WORDS + 1
+    lines, rows = [prose(9, 31_000 + i).split() for i in range(9)], []
+    for i in range(90):
+        w = [x for line in rng.sample(lines, 7) for x in line] if i % 3 else [x for line in lines for x in line]
+        for _ in range(2):
+            w[rng.randrange(len(w))] = f"own{i}"
+        rows.append((i, " ".join(w)))
+    shingles = [s for _, _, every in sd._texts(pa.array([t for _, t in rows])) for s in every]
+    windows = {}
+    for i, s in enumerate(shingles):
+        at = np.flatnonzero([sum(v in o for o in map(set, shingles)) > 1 for v in s.tolist()])
+        for lo, hi in sd._stretches_at(at, least, sd.GAP):
+            for fn, seed in enumerate(sd._SEEDS):
+                values = sd.mix(s[lo:hi] ^ seed)
+                for l, c, r in sd.trimmed(at, np.array(sd.compact_windows(values, least), np.int64).reshape(-1, 3) + lo, least).tolist():
+                    windows.setdefault((fn, int(values[c - lo])), []).append((i, l, c, r))
+    met = {}
+    for (fn, _), members in windows.items():
+        for i, *x in members:
+            for j, *y in members:
+                if i < j:
+                    met.setdefault((i, j), []).append((fn, *x, *y))
+    spans, links = {i: set() for i in range(90)}, []
+    for (i, j), pair in met.items():
+        if len({p[0] for p in pair}) < sd.ENOUGH or not sd.common_interval(pair, least, sd.ENOUGH):
+            continue
+        l, r, hl, hr = min(p[1] for p in pair), max(p[3] for p in pair) + 1, min(p[4] for p in pair), max(p[6] for p in pair) + 1
+        for lo, hi, s, e in sd.verified(shingles[i][l:r], shingles[j][hl:hr], least):
+            spans[i] |= set(range(lo + l, hi + l + sd.WORDS - 1))
+            spans[j] |= set(range(s + hl, e + hl + sd.WORDS - 1))
+            links.append((i, j))
+    got = {r["doc_id"]: r for r in sd.substring_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    found = {i: {x for s in r["spans"].split(",") if s for x in range(*map(int, s.split("-")))} for i, r in got.items()}
+    assert sum(map(len, spans.values())) > 1000 and all(spans[i] <= found[i] for i in spans)
+    assert all(got[i]["class_id"] == got[j]["class_id"] for i, j in links)
+
+
+def test_gaining_pairs_leave_out_none_that_gains():
+    rng, sd, seen = np.random.default_rng(8), substring_dedup, 0
+    for k in range(60):
+        base = rng.integers(0, 60 if k % 3 == 0 else 10**9, 120).astype(np.uint64)
+        texts, centre = [], []
+        for _ in range(12):
+            lo, hi = rng.integers(0, 40), rng.integers(80, 121)
+            t = base[lo:hi].copy()
+            t[rng.random(len(t)) < rng.choice([0.02, 0.1, 0.3])] = rng.integers(10**10, 10**11)
+            t[60 - lo] = base[60]
+            texts.append(t)
+            centre.append(60 - lo)
+        known = [(0, int(rng.integers(0, len(t) + 1))) if rng.random() < 0.7 else (0, len(t)) for t in texts]
+        root, node = rng.integers(0, 2, 12), np.arange(12)
+        pairs = {frozenset(p) for p in sd.gaining_pairs(texts, np.array(centre), known, root, node, 20).tolist()}
+        for i in range(12):
+            for j in range(i + 1, 12):
+                for lo, hi, s, e in sd.verified(texts[i], texts[j], 20):
+                    around = lo <= centre[i] < hi and s <= centre[j] < e
+                    more = not (known[i][0] <= lo and hi <= known[i][1]) or not (known[j][0] <= s and e <= known[j][1])
+                    if around and (more or root[i] != root[j]):
+                        seen += 1
+                        assert frozenset((i, j)) in pairs
+    assert seen > 200
+
+
 def test_enough_minima_of_near_copies():
     n, k = substring_dedup.HASHES, substring_dedup.ENOUGH
     missed = sum(math.comb(n, i) * 0.8**i * 0.2 ** (n - i) for i in range(k))
